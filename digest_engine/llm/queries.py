@@ -79,20 +79,20 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op1_line_dedup": f"""
 WITH cut AS (SELECT doc_id, text, string_split(text, chr(10)) AS parts FROM documents WHERE text IS NOT NULL),
-raw AS (SELECT doc_id, unnest(parts) AS line, generate_subscripts(parts, 1) AS raw_at FROM cut),
-lines AS (SELECT doc_id, line, raw_at, trim(line, {space}) AS t FROM raw),
+raw AS (SELECT doc_id, unnest(parts) AS line, generate_subscripts(parts, 1) AS raw_pos FROM cut),
+lines AS (SELECT doc_id, line, raw_pos, trim(line, {space}) AS t FROM raw),
 full_lines AS (SELECT *, length(t) - length(replace(t, ' ', '')) + 1 AS words,
-    row_number() OVER (PARTITION BY doc_id ORDER BY raw_at) - 1 AS at FROM lines WHERE t <> ''),
-next AS (SELECT *, lead(t) OVER w AS t2, lead(words) OVER w AS words2 FROM full_lines WINDOW w AS (PARTITION BY doc_id ORDER BY at)),
+    row_number() OVER (PARTITION BY doc_id ORDER BY raw_pos) - 1 AS pos FROM lines WHERE t <> ''),
+next AS (SELECT *, lead(t) OVER w AS t2, lead(words) OVER w AS words2 FROM full_lines WINDOW w AS (PARTITION BY doc_id ORDER BY pos)),
 windows AS (
-    SELECT doc_id, at, {line_dedup.MIN_LINES} AS n, t || chr(10) || t2 AS name FROM next WHERE t2 IS NOT NULL AND words + words2 >= {line_dedup.MIN_RUN_WORDS}
-    UNION ALL SELECT doc_id, at, 1, t FROM next WHERE words >= {line_dedup.LONG_LINE_WORDS}),
-ranked AS (SELECT *, row_number() OVER (PARTITION BY n, name ORDER BY doc_id, at) AS copy FROM windows),
-gone AS (SELECT DISTINCT doc_id, at + unnest(range(n)) AS at FROM ranked WHERE copy > 1),
-marked AS (SELECT l.doc_id, l.line, l.raw_at, f.at, g.at IS NOT NULL AS removed FROM lines l
-    LEFT JOIN full_lines f USING (doc_id, raw_at) LEFT JOIN gone g ON g.doc_id = l.doc_id AND g.at = f.at),
-kept AS (SELECT doc_id, count(at) AS n_lines, count(*) FILTER (WHERE removed) AS n_removed,
-    coalesce(string_agg(line, chr(10) ORDER BY raw_at) FILTER (WHERE NOT removed), '') AS text FROM marked GROUP BY doc_id)
+    SELECT doc_id, pos, {line_dedup.MIN_LINES} AS n, t || chr(10) || t2 AS name FROM next WHERE t2 IS NOT NULL AND words + words2 >= {line_dedup.MIN_RUN_WORDS}
+    UNION ALL SELECT doc_id, pos, 1, t FROM next WHERE words >= {line_dedup.LONG_LINE_WORDS}),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY n, name ORDER BY doc_id, pos) AS copy FROM windows),
+gone AS (SELECT DISTINCT doc_id, pos + unnest(range(n)) AS pos FROM ranked WHERE copy > 1),
+marked AS (SELECT l.doc_id, l.line, l.raw_pos, f.pos, g.pos IS NOT NULL AS removed FROM lines l
+    LEFT JOIN full_lines f USING (doc_id, raw_pos) LEFT JOIN gone g ON g.doc_id = l.doc_id AND g.pos = f.pos),
+kept AS (SELECT doc_id, count(pos) AS n_lines, count(*) FILTER (WHERE removed) AS n_removed,
+    coalesce(string_agg(line, chr(10) ORDER BY raw_pos) FILTER (WHERE NOT removed), '') AS text FROM marked GROUP BY doc_id)
 SELECT d.doc_id, coalesce(k.n_lines, 0) AS n_lines, coalesce(k.n_removed, 0) AS n_removed, length(k.text) AS kept_chars, md5(k.text) AS kept_md5
 FROM documents d LEFT JOIN kept k USING (doc_id)""",
         "op4_chat_format": r"""
