@@ -37,7 +37,7 @@ from pyspark.sql import functions as F
 from digest_engine.llm.common import cut, shards_for
 
 HEAVY, HELD_OUT, QUANTILE, LEAST = 1000, 10, 0.995, 20
-SLICE_BYTES, SHARD_BYTES = 24 << 20, 24 << 20
+SLICE_BYTES, SHARD_BYTES = 8 << 20, 12 << 20
 #: Labels up to this many rows are broadcast; beyond it they are joined by a shuffle.
 SMALL_LABELS = 2_000_000
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
