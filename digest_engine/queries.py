@@ -422,7 +422,7 @@ SELECT src, dst, weight, [src, dst] FROM e UNION ALL SELECT p.src, e.dst, p.weig
 SELECT src, dst, round(max(weight), 9) AS weight FROM p GROUP BY src, dst""",
         "seed_trees_w3": values("sid, root, seeds, weight, tree_relations, relations, seed_relations", [(0, "orders", "orders+region", 0.612, 4, 4, 2)]),
         "seed_trees_w7_2": values("sid, root, seeds, weight, tree_relations, relations, seed_relations", [(0, "orders", "customer+orders", 0.9, 2, 4, 2), (1, "lineitem", "customer+lineitem", 0.855, 3, 4, 2)]),
-        "seed_trees_w7_3": values("sid, root, seeds, weight, tree_relations, relations, seed_relations", [(0, "events", "customer+events", 0.85, 2, 4, 2), (1, "customer", "customer+nation", 0.8, 2, 4, 2), (2, "customer", "customer+part", 0.54, 4, 4, 2)]),
+        "seed_trees_w7_3": values("sid, root, seeds, weight, tree_relations, relations, seed_relations", [(0, "events", "customer+events", 0.85, 2, 4, 2), (1, "customer", "customer+nation", 0.8, 2, 4, 2), (2, "part", "customer+part", 0.5985, 4, 4, 2)]),
         "seed_trees_w7_4": values("sid, root, seeds, weight, tree_relations, relations, seed_relations", [(0, "orders", "customer+orders", 0.9, 2, 4, 2), (1, "lineitem", "customer+lineitem", 0.855, 3, 4, 2), (2, "lineitem", "lineitem+supplier", 0.85, 2, 4, 2), (3, "orders", "orders+supplier", 0.68, 3, 4, 2)]),
         "digest_edges_w3": values("src, dst, weight, sids", [("orders", "customer", 0.9, "0,1"), ("customer", "nation", 0.8, "0,1"), ("nation", "region", 0.85, "0"), ("lineitem", "orders", 0.95, "1")]),
         "digest_attrs_tester": values("rel, attr, weight", [("orders", "o_orderpriority", 0.9), ("orders", "o_orderstatus", 0.9), ("orders", "o_totalprice", 0.6), ("customer", "c_mktsegment", 0.9), ("customer", "c_name", 0.9), ("customer", "c_acctbal", 0.6), ("nation", "n_name", 0.9), ("region", "r_name", 0.9)]),
