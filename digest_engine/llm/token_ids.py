@@ -15,6 +15,7 @@ text; a null doc_id comes first; an empty table writes an empty file; other colu
 
 from __future__ import annotations
 
+import json
 import zlib
 from collections.abc import Iterator
 
@@ -44,14 +45,23 @@ def pack(ids: np.ndarray, block: int = BLOCK) -> tuple[np.ndarray, np.ndarray]:
         return np.zeros(0, np.uint64), np.zeros(0, np.uint32)
     blocks = -(-n // block)
     ends = np.minimum((np.arange(blocks) + 1) * block, n)
-    # fits[s][i]: do the ids from i on fill a word of layout s? A short tail counts as filled with zeros.
+    # whether the ids from i on fill a word of a layout; a short tail counts as filled with zeros. What fits a layout
+    # fits all that hold fewer and wider ids, so each layout is tried only where the one before fits.
     padded = np.zeros(n + LAYOUTS[0][0], dtype=np.uint64)
     padded[:n] = ids
     choice = np.full(n, ESCAPE, dtype=np.int64)
+    fits = np.arange(n)
     for s in range(len(LAYOUTS) - 1, -1, -1):
         count, bits = LAYOUTS[s]
-        wide = np.concatenate(([0], np.cumsum(padded[: n + count] >> np.uint64(bits) != 0)))
-        choice[wide[count : n + count] - wide[:n] == 0] = s
+        if len(fits) * count > 4 * n:
+            wide = np.concatenate(([0], np.cumsum(padded[: n + count] >> np.uint64(bits) != 0)))
+            fits = fits[wide[fits + count] == wide[fits]]
+        else:
+            for k in range(count):
+                fits = fits[padded[fits + k] >> np.uint64(bits) == 0]
+        if not len(fits):
+            break
+        choice[fits] = s
     at = np.arange(blocks) * block
     words: list[np.ndarray] = []
     owners: list[np.ndarray] = []
@@ -106,17 +116,109 @@ def unpack(words: np.ndarray, offsets: np.ndarray, n: int, block: int = BLOCK) -
     return out
 
 
+def _spread(start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """start, start + 1, ... for each of some runs, one after the other."""
+    upto = np.cumsum(size)
+    total = int(upto[-1]) if len(upto) else 0
+    kind = np.int32 if max(total, int(start.max(initial=0)) + 1) < 2**31 else np.int64
+    out = np.repeat((start - upto + size).astype(kind), size)
+    out += np.arange(total, dtype=kind)
+    return out
+
+
 class WordEncoder:
-    """Encodes texts with a tokenizer whose tokens never span a space or line feed, each distinct word once."""
+    """Encodes texts with a tokenizer whose tokens never span a space or line feed, each distinct word once.
+
+    New words go to the tokenizer many at a time, between marks that no word holds; words with the mark go alone. If the
+    tokenizer lowers letters, ASCII words are lowered beforehand, and if it parts letters from punctuation, a word's
+    closing punctuation is encoded apart: fewer words are left to encode, and the ids are the same.
+    """
+
+    MARK = "\x01"
 
-    def __init__(self, path: str, remember: int = 400_000):
+    def __init__(self, path: str, remember: int = 600_000, together: int = 500):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.known, self.remember = Tokenizer.from_file(path), {"": b""}, remember
-        self.encode = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
+        self.tokenizer, self.remember, self.together = Tokenizer.from_file(path), remember, together
+        self.batch = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
+        mark = self.tokenizer.encode(self.MARK, add_special_tokens=False).ids
+        self.mark = mark[0] if len(mark) == 1 else None
+        about = json.loads(self.tokenizer.to_str())
+        self.lowers = '"Lowercase"' in json.dumps(about.get("normalizer"))
+        said = json.dumps(about.get("pre_tokenizer"))
+        self.parts = json.dumps(r"[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")[1:-1] in said and '"add_prefix_space": false' in said
+        self.forget()
+
+    def forget(self) -> None:
+        self.place: dict[str, int] = {"": 0}
+        self.start, self.size, self.pool = [np.zeros(1, np.int64)], [np.zeros(1, np.int64)], [np.zeros(0, np.uint32)]
+        self.pooled, self.places = 0, 1
+
+    def _add(self, words: list[str], flat: np.ndarray, sizes: np.ndarray) -> None:
+        self.place.update(zip(words, range(self.places, self.places + len(words)), strict=True))
+        self.places += len(words)
+        self.start.append(self.pooled + np.cumsum(sizes) - sizes)
+        self.size.append(sizes)
+        self.pool.append(flat)
+        self.pooled += len(flat)
+
+    TAIL = ".,;:!?"
+
+    def learn(self, words: list[str]) -> None:
+        """Give every word a place."""
+        place, plain, whole, cores, tails = self.place, {}, [], [], []
+        same: dict[str, str] = {}
+        for w in words:
+            low = w.lower() if self.lowers and w.isascii() else w
+            if low != w:
+                same[w] = low
+                if low in place or low in plain:
+                    continue
+            core = low.rstrip(self.TAIL) if self.parts else low
+            if core and core != low and core[-1].isalpha():
+                for x in (core, low[len(core) :]):
+                    if x not in place:
+                        plain[x] = None
+                whole.append(low)
+                cores.append(core)
+                tails.append(low[len(core) :])
+            else:
+                plain[low] = None
+        self._encode([w for w in plain if w not in place])
+        self._settle()
+        fresh = [k for k, w in enumerate(whole) if w not in place]
+        names = dict.fromkeys(whole[k] for k in fresh)
+        if names:
+            first = {whole[k]: k for k in fresh}
+            a = np.array([place[cores[first[w]]] for w in names])
+            b = np.array([place[tails[first[w]]] for w in names])
+            both = np.stack([a, b], axis=1).ravel()
+            size = self.size[0][both]
+            self._add(list(names), self.pool[0][_spread(self.start[0][both], size)], size.reshape(-1, 2).sum(axis=1))
+            self._settle()
+        for w, low in same.items():
+            place[w] = place[low]
+
+    def _settle(self) -> None:
+        self.start, self.size, self.pool = ([np.concatenate(x)] for x in (self.start, self.size, self.pool))
+
+    def _encode(self, words: list[str]) -> None:
+        alone = [w for w in words if self.mark is None or self.MARK in w]
+        if alone:
+            each = [np.array(e.ids, dtype=np.uint32) for e in self.batch(alone, add_special_tokens=False)]
+            self._add(alone, np.concatenate(each), np.array([len(x) for x in each], dtype=np.int64))
+            words = [w for w in words if self.mark is not None and self.MARK not in w]
+        between = f" {self.MARK} "
+        for i in range(0, len(words), 20 * self.together):
+            part = words[i : i + 20 * self.together]
+            joined = [between.join(part[k : k + self.together]) + between for k in range(0, len(part), self.together)]
+            ids = np.concatenate([np.array(e.ids, dtype=np.uint32) for e in self.batch(joined, add_special_tokens=False)])
+            real = ids != self.mark
+            ends = np.flatnonzero(~real)
+            self._add(part, ids[real], np.diff(ends, prepend=-1) - 1)
 
     def __call__(self, texts: pa.Array, end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """All ids, each text's followed by end_id; the number of each text's."""
@@ -126,24 +228,21 @@ class WordEncoder:
         bounds = np.asarray(lists.offsets).astype(np.int64)
         coded = lists.flatten().dictionary_encode()
         words, index = coded.dictionary.to_pylist(), np.asarray(coded.indices)
-        if len(self.known) > self.remember:
-            self.known = {"": b""}
-        new = [w for w in words if w not in self.known]
-        for i in range(0, len(new), 10_000):
-            part = new[i : i + 10_000]
-            for w, e in zip(part, self.encode(part, add_special_tokens=False), strict=True):
-                self.known[w] = np.array(e.ids, dtype=np.uint32).tobytes()
-        coded_words = [self.known[w] for w in words]
-        flat = np.frombuffer(b"".join(coded_words), dtype=np.uint32)
-        size = np.fromiter(map(len, coded_words), np.int64, len(words)) // 4
-        start = np.cumsum(size) - size
+        if len(self.place) > self.remember:
+            self.forget()
+        place = self.place
+        new = [w for w in words if w not in place]
+        if new:
+            self.learn(new)
+        at = np.fromiter((place[w] for w in words), np.int64, len(words))
+        start, size, flat = self.start[0][at], self.size[0][at], self.pool[0]
         each = size[index]
         upto = np.concatenate(([0], np.cumsum(each)))
         lens = upto[bounds[1:]] - upto[bounds[:-1]] + 1
         out = np.full(int(lens.sum()), end_id, dtype=np.uint32)
         gap = np.ones(len(out), dtype=bool)
         gap[np.cumsum(lens) - 1] = False
-        out[gap] = flat[np.repeat(start[index] - upto[:-1], each) + np.arange(upto[-1])]
+        out[gap] = flat[_spread(start[index], each)]
         return out, lens
 
 
@@ -195,7 +294,7 @@ def in_id_order(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange("doc_id", tie).sortWithinPartitions("doc_id", tie, "text")
 
 
-def write_token_files(ordered: DataFrame, path: str, tokenizer: str, end_id: int = 2, slice_bytes: int = 4 << 20) -> None:
+def write_token_files(ordered: DataFrame, path: str, tokenizer: str, end_id: int = 2, slice_bytes: int = 8 << 20) -> None:
     """Write (doc_id, text) rows, in the order of their partitions, as token files in the folder path."""
     ordered.mapInArrow(_segments(tokenizer, end_id, slice_bytes), SEGMENTS).write.parquet(path)
 
