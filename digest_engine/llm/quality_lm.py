@@ -34,15 +34,19 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from digest_engine.llm.common import cut, shards_for
+from digest_engine.llm.common import cut, stored
 
 HEAVY, HELD_OUT, QUANTILE, LEAST = 1000, 10, 0.995, 20
-SLICE_BYTES, SHARD_BYTES = 8 << 20, 12 << 20
+SLICE_BYTES, SHARD_BYTES = 14 << 20, 12 << 20
+#: Bits by which hashes are wider than the count of tokens; a wrong match has a chance of about one in 2 ** SPARE_BITS.
+SPARE_BITS = 10
 #: Labels up to this many rows are broadcast; beyond it they are joined by a shuffle.
 SMALL_LABELS = 2_000_000
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 BLOBS = "shard int, kind string, slice long, data binary"
 _BLOBS = pa.schema([("shard", pa.int32()), ("kind", pa.string()), ("slice", pa.int64()), ("data", pa.binary())])
+MODEL = "shard int, w binary, u binary, p binary, d binary, k binary, h binary"
+_MODEL = pa.schema([("shard", pa.int32()), *((c, pa.binary()) for c in "wupdkh")])
 START, STOP = b"<s>", b"</s>"
 
 
@@ -58,28 +62,42 @@ def _mark(word: bytes) -> np.uint64:
     return np.uint64(h(b"\x00" + word, 42))
 
 
-def pair_hash(u: np.ndarray, v: np.ndarray) -> np.ndarray:
+def pair_hash(u: np.ndarray, v: np.ndarray, bits: int) -> np.ndarray:
     x = (u ^ _M2) * _M1
-    return ((x ^ (x >> np.uint64(29))) + v) * _M2
+    y = ((x ^ (x >> np.uint64(29))) + v) * _M2
+    return ((y ^ (y >> np.uint64(32))) * _M1) >> np.uint64(64 - bits)
 
 
 def shard_of(h: np.ndarray, shards: int) -> np.ndarray:
-    return (((h ^ (h >> np.uint64(31))) * _M2 >> np.uint64(33)) % np.uint64(shards)).astype(np.int64)
+    return ((((h + _M1) * _M2) >> np.uint64(33)) % np.uint64(shards)).astype(np.int64)
+
+
+def hash_bits(text_bytes: int) -> int:
+    """How wide hashes are for a corpus: they grow with it, as an even chance of a wrong match asks for."""
+    return min(64, max(32, int(text_bytes // 4).bit_length() + SPARE_BITS))
 
 
 def pack(*arrays: np.ndarray) -> bytes:
-    """Arrays of one length, each as byte planes, so that Spark's compression finds the even ones."""
+    """Arrays of one length, the first in ascending order: differences of the first, then the others, by byte planes
+    and compressed, so that what is even or narrow takes little room."""
+    import zstandard
+
     n = len(arrays[0])
-    return b"".join(np.ascontiguousarray(a.view(np.uint8).reshape(n, a.itemsize).T).tobytes() if n else b"" for a in arrays)
+    first = np.diff(arrays[0], prepend=arrays[0].dtype.type(0)) if n else arrays[0]
+    planes = b"".join(np.ascontiguousarray(a.view(np.uint8).reshape(n, a.itemsize).T).tobytes() if n else b"" for a in (first, *arrays[1:]))
+    return zstandard.ZstdCompressor(level=1).compress(planes)
 
 
 def unpack(data: bytes, *kinds) -> list[np.ndarray]:
-    width = sum(np.dtype(k).itemsize for k in kinds)
-    n, at, out = len(data) // width, 0, []
+    import zstandard
+
+    data = zstandard.ZstdDecompressor().decompress(data)
+    n, at, out = len(data) // sum(np.dtype(k).itemsize for k in kinds), 0, []
     for k in kinds:
         size = np.dtype(k).itemsize
         out.append(np.ascontiguousarray(np.frombuffer(data, np.uint8, n * size, at).reshape(size, n).T).reshape(-1).view(k))
         at += n * size
+    out[0] = np.cumsum(out[0], dtype=kinds[0])
     return out
 
 
@@ -99,12 +117,12 @@ def _summed(keys: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, ...]:
 class Slice:
     """The words of some texts: hashes of distinct words (marks last), and codes of all tokens with their documents."""
 
-    def __init__(self, texts: pa.Array):
+    def __init__(self, texts: pa.Array, bits: int):
         lists = pc.utf8_split_whitespace(pc.utf8_lower(pc.fill_null(texts, "").cast(pa.large_string())))
         bounds = np.asarray(lists.offsets).astype(np.int64)
         coded = lists.flatten().dictionary_encode()
         words = coded.dictionary.to_pylist()
-        self.hash = np.concatenate([_hash(words), [_mark(START), _mark(STOP)]]).astype(np.uint64)
+        self.hash = np.concatenate([_hash(words), [_mark(START), _mark(STOP)]]).astype(np.uint64) >> np.uint64(64 - bits)
         # an empty string is what splitting leaves at the ends of a text; it is no word
         index = np.asarray(coded.indices).astype(np.int64)
         doc = np.repeat(np.arange(len(texts)), np.diff(bounds))
@@ -157,17 +175,17 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
 
 def _dealt(shard: np.ndarray, shards: int, kind: str, name: int, *arrays: np.ndarray) -> list[tuple]:
     """A row for each shard that gets anything."""
-    order = np.argsort(shard, kind="stable")
+    order = np.lexsort((arrays[0], shard))
     edges = np.searchsorted(shard[order], np.arange(shards + 1))
     return [(s, kind, name, pack(*(x[order[a:b]] for x in arrays))) for s, a, b in zip(range(shards), edges[:-1], edges[1:], strict=True) if a < b]
 
 
-def heavy_words(trusted: DataFrame) -> list[int]:
+def heavy_words(trusted: DataFrame, bits: int) -> list[int]:
     """Hashes of the words that fill much of some slice, HEAVY at most; which they are affects only how work is dealt."""
 
     def run(batches):
         for table in _batched(batches, SLICE_BYTES):
-            s = Slice(_text(table))
+            s = Slice(_text(table), bits)
             n = np.bincount(s.context, minlength=len(s.hash))
             big = np.flatnonzero(n * HEAVY > len(s.context))
             yield pa.RecordBatch.from_arrays([pa.array(s.hash[big].view(np.int64)), pa.array(n[big].astype(np.int64))], names=["h", "n"])
@@ -176,13 +194,13 @@ def heavy_words(trusted: DataFrame) -> list[int]:
     return [r.h for r in found.collect()]
 
 
-def _train_slices(shards: int, heavy: np.ndarray):
+def _train_slices(shards: int, bits: int, heavy: np.ndarray):
     def run(batches):
         from pyspark import TaskContext
 
         name = TaskContext.get().partitionId() << 24
         for table in _batched(batches, SLICE_BYTES):
-            s = Slice(_text(table))
+            s = Slice(_text(table), bits)
             pairs, n = np.unique(s.context * len(s.hash) + s.target, return_counts=True)
             u, v = s.hash[pairs // len(s.hash)], s.hash[pairs % len(s.hash)]
             order = np.argsort(u, kind="stable")
@@ -215,7 +233,7 @@ def _merge_pairs(shards: int, heavy: np.ndarray):
         rows += _dealt(shard_of(v[more], shards), shards, "p", 0, v[more], u[more], n[more].astype(np.uint32), *(np.where(known, x[at], 0).astype(np.uint32) for x in stats))
         words, before = np.unique(v, return_counts=True)
         rows += _dealt(shard_of(words, shards), shards, "v", 0, words, before.astype(np.uint32))
-        rows.append((0, "d", 0, pack(np.array([(n == k).sum() for k in (1, 2, 3, 4)], np.int64))))
+        rows.append((int(shard_of(u[:1], shards)[0]), "d", 0, np.array([(n == k).sum() for k in (1, 2, 3, 4)], np.int64).tobytes()))
         return pa.Table.from_batches([_rows(rows)])
 
     return run
@@ -231,15 +249,25 @@ def discounts(counts) -> list[float]:
     return [min(max(x, 0.05 if i else 0.0), i or 0.0) for i, x in enumerate(d)]
 
 
-def _words_of_shard(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-    kinds = table.column("kind").to_pylist()
-    data = table.column("data").to_pylist()
-    return _summed(*_gathered([d for k, d in zip(kinds, data, strict=True) if k == "v"], np.uint64, np.uint32))
+def _merge_words(heavy: np.ndarray):
+    """One shard's words as a row: predecessors of each word (w), sums of each context (u), pairs (p); counts of counts of
+    pairs (d) and of predecessors (k), sums of heavy words (h)."""
 
+    def run(table: pa.Table) -> pa.Table:
+        kinds, data, shard = table.column("kind").to_pylist(), table.column("data").to_pylist(), table.column("shard")[0].as_py()
+        of = lambda x: [d for kind, d in zip(kinds, data, strict=True) if kind == x]
+        words, n = _summed(*_gathered(of("v"), np.uint64, np.uint32))
+        u, *stats = _summed(*_gathered(of("u"), np.uint64, *[np.uint32] * 4))
+        v, *pairs = _gathered(of("p"), np.uint64, np.uint64, *[np.uint32] * 5)
+        order = np.argsort(v, kind="stable")
+        row = {"shard": shard, "w": pack(words, n), "u": pack(u, *stats), "p": pack(v[order], *(x[order] for x in pairs))}
+        row["d"] = sum((np.frombuffer(d, np.int64) for d in of("d")), np.zeros(4, np.int64)).tobytes()
+        row["k"] = np.array([*((n == k).sum() for k in (1, 2, 3, 4)), (n > 2).sum(), n.sum(), len(n)], np.int64).tobytes()
+        own = np.isin(u, heavy)
+        row["h"] = np.stack([u[own].view(np.int64), *(x[own] for x in stats)], axis=1).astype(np.int64).tobytes()
+        return pa.Table.from_pylist([row], schema=_MODEL)
 
-def _count_predecessors(table: pa.Table) -> pa.Table:
-    _, n = _words_of_shard(table)
-    return pa.table({"n1": [int((n == 1).sum())], "n2": [int((n == 2).sum())], "n3": [int((n == 3).sum())], "n4": [int((n == 4).sum())], "n3up": [int((n > 2).sum())], "total": [int(n.sum())], "kinds": [len(n)]})
+    return run
 
 
 class Constants:
@@ -261,26 +289,24 @@ class Constants:
         return np.maximum((self.d[1] * n1 + self.d[2] * n2 + self.d[3] * n3) / np.maximum(c, 1), 1e-9)
 
 
-def _weights(shards: int, k: Constants):
+def _weights(shards: int, bits: int, k: Constants):
     """The weights of a shard's words (all of log g + log p, less an unseen word's) and of the pairs that end in them."""
     heavy = np.array(sorted(k.heavy), dtype=np.int64).view(np.uint64)
     order = np.argsort(heavy)
     heavy = heavy[order]
     sums = np.array([k.heavy[h] for h in sorted(k.heavy)], dtype=np.int64).reshape(-1, 4)[order]
 
-    def run(table: pa.Table) -> pa.Table:
-        kinds, data = table.column("kind").to_pylist(), table.column("data").to_pylist()
-        of = lambda x: [d for kind, d in zip(kinds, data, strict=True) if kind == x]
-        words, n = _words_of_shard(table)
+    def one(data: dict[str, bytes]) -> list[tuple]:
+        words, n = unpack(data["w"], np.uint64, np.int64)
         p = k.word(n)
-        u, *stats = _summed(*_gathered(of("u"), np.uint64, *[np.uint32] * 4))
+        u, *stats = unpack(data["u"], np.uint64, *[np.int64] * 4)
         g = k.backoff(*stats)
         every = np.union1d(words, u)
         weight = np.zeros(len(every))
         weight[np.searchsorted(every, words)] += np.log(p) - math.log(k.unseen)
         weight[np.searchsorted(every, u)] += np.log(g)
         rows = _dealt(shard_of(every, shards), shards, "f", 0, every, weight.astype(np.float32))
-        v, u, c, *stats = _gathered(of("p"), np.uint64, np.uint64, *[np.uint32] * 5)
+        v, u, c, *stats = unpack(data["p"], np.uint64, np.uint64, *[np.uint32] * 5)
         if len(v):
             stats = np.stack([x.astype(np.int64) for x in stats])
             if len(heavy):
@@ -289,14 +315,23 @@ def _weights(shards: int, k: Constants):
             g = k.backoff(*stats)
             pv = p[np.searchsorted(words, v)]
             full = np.maximum(c - np.take(k.d, np.minimum(c, 3)), 0.0) / stats[0] + g * pv
-            pairs = pair_hash(u, v)
+            pairs = pair_hash(u, v, bits)
             rows += _dealt(shard_of(pairs, shards), shards, "f", 0, pairs, (np.log(full) - np.log(g) - np.log(pv)).astype(np.float32))
-        return pa.Table.from_batches([_rows(rows)])
+        return rows
+
+    def run(batches):
+        for batch in batches:
+            for r in batch.to_pylist():
+                yield _rows(one(r))
 
     return run
 
 
-def _score_slices(shards: int):
+def _both(a: bytes, b: bytes) -> bytes:
+    return np.int64(len(a)).tobytes() + a + b
+
+
+def _score_slices(shards: int, bits: int):
     """Each slice's words and pairs, dealt by hash: distinct hashes, how many documents have each, those, and how often."""
 
     def run(batches):
@@ -307,13 +342,13 @@ def _score_slices(shards: int):
             # document numbers are 16 bits wide
             for a in range(0, table.num_rows, 1 << 16):
                 part = table.slice(a, 1 << 16)
-                s = Slice(_text(part))
+                s = Slice(_text(part), bits)
                 ids = np.array([x if x is not None else -(1 << 63) for x in part.column("row").to_pylist()], dtype=np.int64)
-                rows = [(name % shards, "i", name, pack(ids, s.tokens.astype(np.int64)))]
+                rows = [(name % shards, "i", name, ids.tobytes() + s.tokens.astype(np.int64).tobytes())]
                 word = s.target < len(s.hash) - 2
                 once = np.unique(s.context * len(s.hash) + s.target, return_inverse=True)
                 edge = np.array([s.hash[-2], s.hash[-1]])
-                for codes, hashes, doc in ((s.target[word], s.hash, s.doc[word]), (once[1], pair_hash(s.hash[once[0] // len(s.hash)], s.hash[once[0] % len(s.hash)]), s.doc), (np.repeat([0, 1], s.n_docs), edge, np.tile(np.arange(s.n_docs), 2))):
+                for codes, hashes, doc in ((s.target[word], s.hash, s.doc[word]), (once[1], pair_hash(s.hash[once[0] // len(s.hash)], s.hash[once[0] % len(s.hash)], bits), s.doc), (np.repeat([0, 1], s.n_docs), edge, np.tile(np.arange(s.n_docs), 2))):
                     keys, times = np.unique(codes * s.n_docs + doc, return_counts=True)
                     code, doc = keys // s.n_docs, (keys % s.n_docs).astype(np.uint16)
                     used, first, many = np.unique(code, return_index=True, return_counts=True)
@@ -328,7 +363,7 @@ def _score_slices(shards: int):
                         x, y = edges[sh], edges[sh + 1]
                         if x < y:
                             at = take[upto[x] : upto[y]]
-                            rows.append((sh, "s", name, np.int64(y - x).tobytes() + pack(h[order[x:y]], lengths[x:y].astype(np.uint32)) + pack(doc[at], np.minimum(times[at], 255).astype(np.uint8))))
+                            rows.append((sh, "s", name, _both(pack(h[order[x:y]], lengths[x:y].astype(np.uint32)), pack(np.zeros(len(at), np.uint8), doc[at], np.minimum(times[at], 255).astype(np.uint8)))))
                             over = np.flatnonzero(times[at] > 255)
                             if len(over):
                                 owner = np.repeat(np.arange(y - x), lengths[x:y])[over]
@@ -371,8 +406,8 @@ def _score_shard(table: pa.Table) -> pa.Table:
             passed.append((name, "i", d))
         elif kind == "s":
             m = int(np.frombuffer(d, np.int64, 1)[0])
-            h, lengths = unpack(d[8 : 8 + m * 12], np.uint64, np.uint32)
-            doc, times = unpack(d[8 + m * 12 :], np.uint16, np.uint8)
+            h, lengths = unpack(d[8 : 8 + m], np.uint64, np.uint32)
+            _, doc, times = unpack(d[8 + m :], np.uint8, np.uint16, np.uint8)
             add(name, h, lengths, doc, times)
         elif kind == "o":
             h, doc, times = unpack(d, np.uint64, np.int64, np.int64)
@@ -384,7 +419,7 @@ def _score_shard(table: pa.Table) -> pa.Table:
 def _score_documents(unseen: float):
     def run(table: pa.Table) -> pa.Table:
         kinds, data = table.column("kind").to_pylist(), table.column("data").to_pylist()
-        ids, tokens = unpack(next(d for k, d in zip(kinds, data, strict=True) if k == "i"), np.int64, np.int64)
+        ids, tokens = np.frombuffer(next(d for k, d in zip(kinds, data, strict=True) if k == "i"), np.int64).reshape(2, -1)
         total = tokens * math.log(unseen)
         for k, d in sorted((k, d) for k, d in zip(kinds, data, strict=True) if k == "w"):
             x = np.frombuffer(d, np.float64)
@@ -414,31 +449,23 @@ def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None) -> Dat
     """row (the doc_id), n_words, log_likelihood of every row of docs; None without trusted text."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     trusted = with_labels(texts, cut(trusted_ids(labels)), "left_semi").where(~held_out(F.col("doc_id")))
-    shards = shards or shards_for(texts, "text", SHARD_BYTES)
-    heavy_list = heavy_words(trusted)
-    heavy = np.array(heavy_list, dtype=np.int64).view(np.uint64)
-    sent = trusted.select("text").mapInArrow(_train_slices(shards, heavy), BLOBS)
-    merged = cut(sent.groupBy("shard").applyInArrow(_merge_pairs(shards, heavy), BLOBS))
-    pair_counts = np.zeros(4, np.int64)
-    for r in merged.where("kind = 'd'").groupBy("data").count().collect():  # four numbers a shard
-        pair_counts += unpack(bytes(r["data"]), np.int64)[0] * r["count"]
+    size = texts.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
+    bits, shards = hash_bits(size), shards or max(8, -(-size // SHARD_BYTES))
+    heavy = np.array(heavy_words(trusted, bits), dtype=np.int64).view(np.uint64)
+    sent = trusted.select("text").mapInArrow(_train_slices(shards, bits, heavy), BLOBS)
+    merged = sent.groupBy("shard").applyInArrow(_merge_pairs(shards, heavy), BLOBS)
+    model = stored(merged.groupBy("shard").applyInArrow(_merge_words(heavy), MODEL), "language_model")
+    # a few numbers a shard, and the sums of HEAVY words
+    pair_counts, word_counts, sums = np.zeros(4, np.int64), np.zeros(7, np.int64), {}
+    for r in model.select("d", "k", "h").toLocalIterator():
+        pair_counts += np.frombuffer(bytes(r["d"]), np.int64)
+        word_counts += np.frombuffer(bytes(r["k"]), np.int64)
+        sums |= {int(x[0]): tuple(map(int, x[1:])) for x in np.frombuffer(bytes(r["h"]), np.int64).reshape(-1, 5)}
     if not pair_counts.sum():
         return None
-
-    def heavy_stats(batches):
-        for batch in batches:
-            u, *stats = _gathered(batch.column("data").to_pylist(), np.uint64, *[np.uint32] * 4)
-            own = np.isin(u, heavy)
-            yield pa.RecordBatch.from_arrays([pa.array(u[own].view(np.int64)), *(pa.array(x[own].astype(np.int64)) for x in stats)], names=["u", "c", "n1", "n2", "n3"])
-
-    heavy_rows = merged.where("kind = 'u'").select("data").mapInArrow(heavy_stats, "u long, c long, n1 long, n2 long, n3 long").groupBy("u").agg(*[F.sum(c).alias(c) for c in ("c", "n1", "n2", "n3")])
-    sums = {r.u: (r.c, r.n1, r.n2, r.n3) for r in heavy_rows.collect()}
-    by_word = merged.where("kind IN ('u', 'v', 'p')")
-    names = ["n1", "n2", "n3", "n4", "n3up", "total", "kinds"]
-    words = by_word.where("kind = 'v'").groupBy("shard").applyInArrow(_count_predecessors, ", ".join(f"{c} long" for c in names)).agg(*[F.sum(c) for c in names]).first()
-    constants = Constants(pair_counts, tuple(words), sums)
-    weights = by_word.groupBy("shard").applyInArrow(_weights(shards, constants), BLOBS)
-    asked = texts.select(F.col("doc_id").alias("row"), "text").mapInArrow(_score_slices(shards), BLOBS)
+    constants = Constants(pair_counts, tuple(map(int, word_counts)), sums)
+    weights = model.select("w", "u", "p").mapInArrow(_weights(shards, bits, constants), BLOBS)
+    asked = texts.select(F.col("doc_id").alias("row"), "text").mapInArrow(_score_slices(shards, bits), BLOBS)
     partial = weights.unionByName(asked).groupBy("shard").applyInArrow(_score_shard, PARTIAL)
     return partial.groupBy("slice").applyInArrow(_score_documents(constants.unseen), "row long, n_words long, log_likelihood double")
 
