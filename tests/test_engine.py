@@ -71,7 +71,7 @@ def test_single_term_predecessor(spark, tiny):
         for lists in ("collect", "semi"):
             assert keys(e.digest(q, THREE, "single_term", lists=lists)) == want
     with pytest.raises(ValueError):
-        e.digest("asia AND urgent", THREE, "single_term")
+        e.digest("asia AND urgent", FOUR, "single_term")
 
 
 def test_joint_and_reach_differ(spark, small):
