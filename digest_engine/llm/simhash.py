@@ -82,18 +82,28 @@ def _slices(column: pa.Array, most: int) -> Iterator[tuple[int, int]]:
 
 @dataclass(frozen=True)
 class Fingerprint:
-    """Shingles of n words; distinct: each shingle once; seed of XXH64."""
+    """Shingles of n words; seed of XXH64; distinct: each word once; lanes: how many times 64 bits."""
 
     n: int
     seed: int = 42
     distinct: bool = False
+    lanes: int = 1
 
     def of(self, words: list[bytes]) -> list[int]:
         return shingle_hashes(list(dict.fromkeys(words)) if self.distinct and self.n == 1 else words, self.n, self.seed)
 
 
+def lane(hashes: np.ndarray, k: int) -> np.ndarray:
+    """The k-th 64-bit hash of each shingle: lane 0 is the hash itself, the others are mixed from it."""
+    if not k:
+        return hashes
+    x = (hashes ^ np.uint64(k)) * np.uint64(0x9E3779B97F4A7C15)
+    x = (x ^ (x >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(32))
+
+
 def fingerprints(docs: DataFrame, kinds: tuple[Fingerprint, ...], slice_bytes: int = 4 << 20) -> DataFrame:
-    """doc_id, sig: one 64-bit fingerprint a kind, as an array of longs."""
+    """doc_id, sig: the 64-bit fingerprints of all kinds and lanes, as an array of longs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -103,7 +113,8 @@ def fingerprints(docs: DataFrame, kinds: tuple[Fingerprint, ...], slice_bytes: i
                 for kind in kinds:
                     each = [kind.of(w) for w in texts]
                     flat = np.fromiter((x for h in each for x in h), np.uint64)
-                    cols.append(majority(flat, np.fromiter(map(len, each), np.int64, len(each))))
+                    counts = np.fromiter(map(len, each), np.int64, len(each))
+                    cols += [majority(lane(flat, k), counts) for k in range(kind.lanes)]
                 sig = np.stack(cols, axis=1).view(np.int64)
                 lists = pa.ListArray.from_arrays(np.arange(0, sig.size + 1, sig.shape[1], dtype=np.int32), pa.array(sig.ravel()))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), lists], names=["doc_id", "sig"])
@@ -116,13 +127,13 @@ class Linking:
     """How signatures are indexed and compared.
 
     index: which fingerprints of the signature are indexed by byte position; keys: combinations of byte positions to
-    post under; shared: byte positions that have to agree; verify: the fingerprint compared; bits: differences allowed.
+    post under; shared: byte positions that have to agree; verify: the fingerprints compared; bits: differences allowed.
     """
 
     index: tuple[int, ...]
     keys: tuple[tuple[int, ...], ...]
     shared: int
-    verify: int
+    verify: tuple[int, ...]
     bits: int
 
     @staticmethod
@@ -133,7 +144,7 @@ class Linking:
         groups = min(8, bits + 2)
         edges = [round(i * 8 / groups) for i in range(groups + 1)]
         parts = [tuple(range(a, b)) for a, b in zip(edges[:-1], edges[1:], strict=True)]
-        return Linking((verify,), tuple(sum(c, ()) for c in combinations(parts, groups - bits)), 8 - bits, verify, bits)
+        return Linking((verify,), tuple(sum(c, ()) for c in combinations(parts, groups - bits)), 8 - bits, (verify,), bits)
 
     def key(self, combo: int):
         """A hash of the bytes at the positions of one combination."""
@@ -174,7 +185,8 @@ def _compare(rule: Linking):
                 for i in rule.index:
                     x = sig[left, i][:, None] ^ sig[right, i][None, :]
                     tally = tally + (x.view(np.uint8).reshape(*x.shape, 8) == 0).sum(axis=2, dtype=np.uint8)
-                near = (tally >= rule.shared) & (np.bitwise_count(sig[left, rule.verify][:, None] ^ sig[right, rule.verify][None, :]) <= rule.bits)
+                differ = sum(np.bitwise_count(sig[left, i][:, None] ^ sig[right, i][None, :]).astype(np.int16) for i in rule.verify)
+                near = (tally >= rule.shared) & (differ <= rule.bits)
                 a, b = np.nonzero(near if split else np.triu(near, 1))
                 if len(a):
                     for i, j in _forest(np.stack([a, b + (split or 0)], axis=1), len(node)):
@@ -188,9 +200,10 @@ def _compare(rule: Linking):
 def links(entries: DataFrame, rule: Linking, chunk: int = CHUNK) -> DataFrame:
     """a, b: links that connect all entries (node, sig) that the rule joins; sig must differ between entries."""
     keys = F.array(*[rule.key(c) for c in range(len(rule.keys))])
-    posted = entries.select("node", "sig", F.explode(keys).alias("key"))
-    sizes = entries.select(F.explode(keys).alias("key")).groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
-    held = posted.join(sizes, "key")
+    posted = entries.select("node", F.explode(keys).alias("key"))
+    sizes = posted.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    # most keys have one entry; only the others fetch their signatures
+    held = posted.join(sizes, "key").join(entries, "node")
     member = F.struct("node", "sig")
     small = held.where(F.col("n") <= chunk).groupBy("key").agg(F.collect_list(member).alias("m")).select("m.node", "m.sig", F.lit(None).cast("int").alias("split"))
     # long lists: chunks by hash, then each pair of chunks is a row
@@ -217,11 +230,12 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, bits: int = 2) -> DataFra
     return found.select("doc_id", F.lower(F.lpad(F.hex(F.col("sig")[0]), 16, "0")).alias("fingerprint"), "component_id")
 
 
-#: The combinations of 4 of 16 byte positions under which whole documents are posted: every position 10 times.
-WIDE_KEYS = tuple(tuple(sorted((a + s * k) % 16 for k in range(4))) for s in (1, 3, 5) for a in range(0, 16)) [:40]
-#: Documents: index on 128 bits over distinct words, verified on 64 bits over 5-word shingles, of which 0.8 agree.
-DOCUMENT_KINDS = (Fingerprint(5), Fingerprint(1, 42, True), Fingerprint(1, 43, True))
-DOCUMENT_RULE = Linking(index=(1, 2), keys=WIDE_KEYS, shared=5, verify=0, bits=12)
+#: Combinations of 3 of 32 byte positions under which whole documents are posted.
+WIDE_KEYS = tuple(tuple(sorted((5 * k + d) % 32 for d in (0, 11, 18))) for k in range(32))
+#: Documents: indexed by 256 bits over distinct words, of which small edits change few, and verified on 256 bits over
+#: 5-word shingles. A similarity (Jaccard) of 0.8 changes 39 of them on average; 48 takes in 19 of 20 such pairs.
+DOCUMENT_KINDS = (Fingerprint(5, lanes=4), Fingerprint(1, distinct=True, lanes=4))
+DOCUMENT_RULE = Linking(index=(4, 5, 6, 7), keys=WIDE_KEYS, shared=8, verify=(0, 1, 2, 3), bits=48)
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
