@@ -19,7 +19,7 @@ language's held-out trusted documents (every HELD_OUT-th by hash, kept from trai
 LEAST of them use the quantile of all. Trusted: labelled quality 1 and not toxic.
 
 Defined cases: null or empty text is one end mark, scored like any; null languages form one group; repeated rows are
-scored each, and repeated labels count once, a document with contradicting labels is not trusted; without trusted
+scored each, and repeated labels count once, a document with contradicting or null quality labels is not trusted; without trusted
 documents every score is null and nothing is rejected; an empty table gives no rows; other columns are ignored.
 """
 
@@ -430,8 +430,8 @@ def _score_documents(unseen: float):
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
-    good = F.min((F.col("quality") == 1) & (F.coalesce(F.col("toxic"), F.lit(0)) == 0))
-    return labels.where("doc_id IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("t_id")).agg(F.coalesce(good, F.lit(False)).alias("good")).where("good").select("t_id")
+    good = F.min(F.coalesce(F.col("quality") == 1, F.lit(False)) & (F.coalesce(F.col("toxic"), F.lit(0)) == 0))
+    return labels.where("doc_id IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("t_id")).agg(good.alias("good")).where("good").select("t_id")
 
 
 def with_labels(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:

@@ -18,6 +18,7 @@ from __future__ import annotations
 import json
 import zlib
 from collections.abc import Iterator
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -50,9 +51,12 @@ def pack(ids: np.ndarray, block: int = BLOCK) -> tuple[np.ndarray, np.ndarray]:
     padded = np.zeros(n + LAYOUTS[0][0], dtype=np.uint64)
     padded[:n] = ids
     choice = np.full(n, ESCAPE, dtype=np.int64)
-    fits = np.arange(n)
+    fits, most = np.arange(n), int(ids.max())
     for s in range(len(LAYOUTS) - 1, -1, -1):
         count, bits = LAYOUTS[s]
+        if most >> bits == 0:
+            choice[fits] = s
+            continue
         if len(fits) * count > 4 * n:
             wide = np.concatenate(([0], np.cumsum(padded[: n + count] >> np.uint64(bits) != 0)))
             fits = fits[wide[fits + count] == wide[fits]]
@@ -131,12 +135,13 @@ class WordEncoder:
 
     New words go to the tokenizer many at a time, between marks that no word holds; words with the mark go alone. If the
     tokenizer lowers letters, ASCII words are lowered beforehand, and if it parts letters from punctuation, a word's
-    closing punctuation is encoded apart: fewer words are left to encode, and the ids are the same.
+    closing punctuation is encoded apart: fewer words are left to encode, and the ids are the same. Words of plain small
+    letters, which its normaliser leaves as they are and its pre-tokeniser as one piece, go to its model without these.
     """
 
     MARK = "\x01"
 
-    def __init__(self, path: str, remember: int = 600_000, together: int = 500):
+    def __init__(self, path: str, remember: int = 600_000, together: int = 20):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -150,8 +155,21 @@ class WordEncoder:
         self.lowers = '"Lowercase"' in json.dumps(about.get("normalizer"))
         said = json.dumps(about.get("pre_tokenizer"))
         self.parts = json.dumps(r"[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")[1:-1] in said and '"add_prefix_space": false' in said
+        self.plain = None
+        if self.lowers and self.parts and self.mark is not None:
+            from tokenizers import normalizers, pre_tokenizers
+
+            self.plain = Tokenizer.from_file(path)
+            self.plain.normalizer = normalizers.Sequence([])
+            self.plain.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+            self.plain = getattr(self.plain, "encode_batch_fast", self.plain.encode_batch)
         self.forget()
 
+    @staticmethod
+    def is_plain(word: str) -> bool:
+        """Small letters of ASCII and Latin-1, composed already."""
+        return word.isalpha() and word == word.lower() and max(word) < "\u0100"
+
     def forget(self) -> None:
         self.place: dict[str, int] = {"": 0}
         self.start, self.size, self.pool = [np.zeros(1, np.int64)], [np.zeros(1, np.int64)], [np.zeros(0, np.uint32)]
@@ -211,11 +229,18 @@ class WordEncoder:
             each = [np.array(e.ids, dtype=np.uint32) for e in self.batch(alone, add_special_tokens=False)]
             self._add(alone, np.concatenate(each), np.array([len(x) for x in each], dtype=np.int64))
             words = [w for w in words if self.mark is not None and self.MARK not in w]
+        if self.plain:
+            plain = [self.is_plain(w) for w in words]
+            self._encode_joined(self.plain, [w for w, p in zip(words, plain, strict=True) if p])
+            words = [w for w, p in zip(words, plain, strict=True) if not p]
+        self._encode_joined(self.batch, words)
+
+    def _encode_joined(self, batch, words: list[str]) -> None:
         between = f" {self.MARK} "
-        for i in range(0, len(words), 20 * self.together):
-            part = words[i : i + 20 * self.together]
+        for i in range(0, len(words), 500 * self.together):
+            part = words[i : i + 500 * self.together]
             joined = [between.join(part[k : k + self.together]) + between for k in range(0, len(part), self.together)]
-            ids = np.concatenate([np.array(e.ids, dtype=np.uint32) for e in self.batch(joined, add_special_tokens=False)])
+            ids = np.concatenate([np.array(e.ids, dtype=np.uint32) for e in batch(joined, add_special_tokens=False)])
             real = ids != self.mark
             ends = np.flatnonzero(~real)
             self._add(part, ids[real], np.diff(ends, prepend=-1) - 1)
@@ -230,11 +255,12 @@ class WordEncoder:
         words, index = coded.dictionary.to_pylist(), np.asarray(coded.indices)
         if len(self.place) > self.remember:
             self.forget()
-        place = self.place
-        new = [w for w in words if w not in place]
-        if new:
+        at = np.array(list(map(self.place.get, words, repeat(-1))), dtype=np.int64)
+        missing = np.flatnonzero(at < 0).tolist()
+        if missing:
+            new = [words[k] for k in missing]
             self.learn(new)
-        at = np.fromiter((place[w] for w in words), np.int64, len(words))
+            at[missing] = [self.place[w] for w in new]
         start, size, flat = self.start[0][at], self.size[0][at], self.pool[0]
         each = size[index]
         upto = np.concatenate(([0], np.cumsum(each)))
