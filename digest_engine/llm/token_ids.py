@@ -272,6 +272,16 @@ class WordEncoder:
         return out, lens
 
 
+#: Encoders of this Python worker; what one task learned serves the next.
+_ENCODERS: dict[str, WordEncoder] = {}
+
+
+def encoder_for(path: str) -> WordEncoder:
+    if path not in _ENCODERS:
+        _ENCODERS[path] = WordEncoder(path)
+    return _ENCODERS[path]
+
+
 SEGMENTS = "part int, seg int, local_start long, n_ids long, doc_ids array<long>, doc_lens array<long>, offsets binary, words binary"
 _ARROW = pa.schema([("part", pa.int32()), ("seg", pa.int32()), ("local_start", pa.int64()), ("n_ids", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("doc_lens", pa.list_(pa.int64())), ("offsets", pa.binary()), ("words", pa.binary())])
 
@@ -280,7 +290,7 @@ def _segments(path: str, end_id: int, slice_bytes: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        encoder, part = WordEncoder(path), TaskContext.get().partitionId()
+        encoder, part = encoder_for(path), TaskContext.get().partitionId()
         seg = begun = size = 0
         doc_ids: list = []
         doc_lens: list[int] = []
@@ -320,7 +330,7 @@ def in_id_order(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange("doc_id", tie).sortWithinPartitions("doc_id", tie, "text")
 
 
-def write_token_files(ordered: DataFrame, path: str, tokenizer: str, end_id: int = 2, slice_bytes: int = 8 << 20) -> None:
+def write_token_files(ordered: DataFrame, path: str, tokenizer: str, end_id: int = 2, slice_bytes: int = 5 << 20) -> None:
     """Write (doc_id, text) rows, in the order of their partitions, as token files in the folder path."""
     ordered.mapInArrow(_segments(tokenizer, end_id, slice_bytes), SEGMENTS).write.parquet(path)
 
