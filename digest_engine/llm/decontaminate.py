@@ -3,10 +3,10 @@
 The test items are the index: postings of each term by item, in blocks with their largest impact. Impacts are divided
 by the item's score against itself, so a passage's score is the share of the item it covers and one threshold serves
 all items. Every passage (WINDOW words, half overlapping) of every text is a query; all items at or over the threshold
-are retrieved. Windows whose terms cannot reach the threshold, even if the frequent terms gave all they can, are
-passed over in bulk; the others run document-at-a-time WAND with block maxima. Found items are verified around the
-passage: word GRAM-grams must cover enough of the question and of the answer (the last line of an item of several
-lines).
+are retrieved. Items longer than PIECE words are indexed in pieces, so that a passage can cover any of them. Windows
+whose rarer terms leave every item below the threshold, even if the frequent terms gave all they can, are passed over
+in bulk; the others run document-at-a-time WAND with block maxima. Found items are verified around the passage: word
+GRAM-grams must cover enough of the question and of the answer (the last line of an item of several lines).
 
 The index is broadcast in groups of items of at most INDEX_BYTES of text each, one pass over the texts a group, so its
 size is bounded whatever the number of items.
@@ -27,8 +27,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-WINDOW, BLOCK, GRAM, MIN_WORDS = 64, 8, 5, 8
-THRESHOLD, OVERLAP = 0.4, 0.5
+WINDOW, PIECE, BLOCK, GRAM, MIN_WORDS = 64, 48, 8, 5, 8
+THRESHOLD, OVERLAP = 0.6, 0.5
 INDEX_BYTES = 16 << 20
 K1, B = 1.2, 0.75
 #: ASCII letters in lower case; ASCII punctuation and control characters as spaces; other bytes unchanged.
@@ -52,12 +52,19 @@ class Index:
                 self.ids.append(item)
                 self.words.append(words)
                 self.parts.append(answer)
-        n = len(self.ids)
-        df = Counter(w for words in self.words for w in set(words))
-        mean = sum(map(len, self.words)) / max(1, n)
+        # what is indexed: pieces of items, and the item of each
+        self.item_of, pieces = [], []
+        for i, words in enumerate(self.words):
+            k = -(-len(words) // PIECE)
+            for j in range(k):
+                self.item_of.append(i)
+                pieces.append(words[j * len(words) // k : (j + 1) * len(words) // k])
+        n = len(pieces)
+        df = Counter(w for words in pieces for w in set(words))
+        mean = sum(map(len, pieces)) / max(1, n)
         self.term = {w: k for k, w in enumerate(sorted(df))}
         found = defaultdict(list)
-        for i, words in enumerate(self.words):
+        for i, words in enumerate(pieces):
             tf = Counter(words)
             idf = {w: math.log1p((n - df[w] + 0.5) / (df[w] + 0.5)) for w in tf}
             part = {w: idf[w] * f * (K1 + 1) / (f + K1 * (1 - B + B * len(words) / mean)) for w, f in tf.items()}
@@ -70,6 +77,11 @@ class Index:
         self.maxima = [[max(x[a : a + block]) for a in range(0, len(x), block)] for x in self.impacts]
         self.bound = np.array([max(x) for x in self.impacts] or [0.0])
         self.grams = [self._grams(w) for w in self.words]
+        self.n = n
+        self.size = np.array([len(x) for x in self.items], dtype=np.int64)
+        self.start = np.cumsum(self.size) - self.size
+        self.flat_items = np.array([i for x in self.items for i in x], dtype=np.int64)
+        self.flat_impacts = np.array([i for x in self.impacts for i in x])
 
     @staticmethod
     def _grams(words: list[bytes]) -> dict[tuple, list[int]]:
@@ -80,7 +92,7 @@ class Index:
 
     def frequent(self, spare: float) -> np.ndarray:
         """Which terms to leave out of the bulk bound: those of most items, while all of them together give any one item less than spare."""
-        got = np.zeros(len(self.ids))
+        got = np.zeros(self.n)
         out = np.zeros(len(self.term), dtype=bool)
         for t in sorted(range(len(self.term)), key=lambda t: (-len(self.items[t]), t)):
             new = got.copy()
@@ -91,7 +103,7 @@ class Index:
         return out
 
     def retrieve(self, terms: list[int], threshold: float) -> list[tuple[int, float]]:
-        """All (item number, score) at or over the threshold, for a set of terms."""
+        """All (piece number, score) at or over the threshold, for a set of terms."""
         least = threshold - 1e-9
         lists = [[0, t, len(self.items[t])] for t in terms]
         out = []
@@ -147,33 +159,59 @@ class Index:
         return float(covered[:cut].mean()), float(covered[cut:].mean()) if self.parts[item] else 1.0
 
 
+def promising(index: Index, ids: np.ndarray, doc: np.ndarray, at: np.ndarray, counts: np.ndarray, window: int, threshold: float, frequent: np.ndarray) -> np.ndarray:
+    """Numbers of the windows that may reach the threshold. For each window and piece the impacts of the rarer terms
+    are added up; the frequent ones together give any piece less than half the threshold. ids: term numbers of the
+    words that have one, doc and at: where they stand, counts: windows of each document (half overlapping)."""
+    step = window // 2
+    rare = ~frequent[ids]
+    ids, doc, at = ids[rare], doc[rare], at[rare]
+    first = np.cumsum(counts) - counts
+    place = at // step
+    both = np.concatenate([place, place - 1])
+    ids, doc = np.tile(ids, 2), np.tile(doc, 2)
+    ok = (both >= 0) & (both < counts[doc])
+    pairs = np.unique((first[doc[ok]] + both[ok]) * len(index.term) + ids[ok])
+    where, term = pairs // len(index.term), pairs % len(index.term)
+    size = index.size[term]
+    take = np.repeat(index.start[term] - (np.cumsum(size) - size), size) + np.arange(size.sum())
+    keys, back = np.unique(np.repeat(where, size) * index.n + index.flat_items[take], return_inverse=True)
+    score = np.bincount(back, weights=index.flat_impacts[take])
+    return np.unique(keys[score >= threshold / 2 - 1e-9] // index.n)
+
+
 def search(index: Index, texts: list[str], window: int = WINDOW, threshold: float = THRESHOLD, overlap: float = OVERLAP) -> Iterator[tuple[int, int, float, float, float]]:
     """(text number, item id, score, question and answer overlap) of verified items, once for each text and item."""
+    if not index.n:
+        return
     frequent = index.frequent(threshold / 2)
-    rare = np.where(frequent, 0.0, index.bound)
     step = window // 2
     get = index.term.get
-    for number, text in enumerate(texts):
-        words = terms_of(text)
-        if not words:
-            continue
-        ids = np.fromiter((get(w, -1) for w in words), np.int32, len(words))
-        weight = np.where(ids >= 0, rare[ids], 0.0)
-        upto = np.concatenate(([0.0], np.cumsum(weight)))
-        starts = np.arange(0, max(1, len(words) - window + step), step)
-        bound = upto[np.minimum(starts + window, len(words))] - upto[starts]
-        found: dict[int, tuple[float, float, float]] = {}
-        for a in starts[bound >= threshold / 2 - 1e-9].tolist():
-            terms = np.unique(ids[a : a + window])
-            for item, score in index.retrieve(terms[terms >= 0].tolist(), threshold):
-                if item in found and found[item][0] >= score:
-                    continue
-                n = len(index.words[item])
-                question, answer = index.overlap(item, words[max(0, a - n) : a + window + n])
-                if question >= overlap and answer >= overlap:
-                    found[item] = (score, question, answer)
-        for item, (score, question, answer) in sorted(found.items()):
-            yield number, index.ids[item], score, question, answer
+    words = [terms_of(t) for t in texts]
+    lengths = np.array([len(w) for w in words], dtype=np.int64)
+    counts = np.where(lengths > 0, np.maximum(1, -(-(lengths - window + step) // step)), 0)
+    ids = np.array([get(x, -1) for w in words for x in w], dtype=np.int64)
+    known = np.flatnonzero(ids >= 0)
+    if not len(known):
+        return
+    doc = np.repeat(np.arange(len(words)), lengths)[known]
+    at = known - (np.cumsum(lengths) - lengths)[doc]
+    upto = np.concatenate(([0], np.cumsum(counts)))
+    found: dict[tuple[int, int], tuple[float, float, float]] = {}
+    for w in promising(index, ids[known], doc, at, counts, window, threshold, frequent).tolist():
+        number = int(np.searchsorted(upto, w, side="right")) - 1
+        a = (w - int(upto[number])) * step
+        terms = sorted({t for t in map(get, words[number][a : a + window]) if t is not None})
+        for piece, score in index.retrieve(terms, threshold):
+            item = index.item_of[piece]
+            if (number, item) in found and found[number, item][0] >= score:
+                continue
+            n = len(index.words[item])
+            question, answer = index.overlap(item, words[number][max(0, a - n) : a + window + n])
+            if question >= overlap and answer >= overlap:
+                found[number, item] = (score, question, answer)
+    for (number, item), scores in sorted(found.items()):
+        yield number, index.ids[item], *scores
 
 
 MATCHES = "doc_id long, item_id long, score double, question_overlap double, answer_overlap double"

@@ -282,7 +282,7 @@ def test_min_cut_is_minimal(seed):
 
 def test_decontamination(spark):
     rng = random.Random(6)
-    items = [words(rng, rng.randrange(12, 60), 900) for _ in range(30)] + [words(rng, 20, 900) + "\n" + words(rng, 8, 900), "too short", None]
+    items = [words(rng, rng.randrange(12, 60), 900) for _ in range(29)] + [words(rng, 300, 900)] + [words(rng, 20, 900) + "\n" + words(rng, 8, 900), "too short", None]
     bench = spark.createDataFrame([(i, t, "x") for i, t in enumerate(items)] + [(0, items[0], "x")], "item_id long, text string, doc_id string")
     clean = [words(rng, 300, 900) for _ in range(20)]
     dirty = [f"{words(rng, rng.randrange(0, 90), 900)} {items[i]} {words(rng, 50, 900)}" for i in range(31)]
