@@ -118,7 +118,8 @@ class Slice:
     """The words of some texts: hashes of distinct words (marks last), and codes of all tokens with their documents."""
 
     def __init__(self, texts: pa.Array, bits: int):
-        lists = pc.utf8_split_whitespace(pc.utf8_lower(pc.fill_null(texts, "").cast(pa.large_string())))
+        # trimmed first: pyarrow's split leaves white space at the very end of a column on its last word
+        lists = pc.utf8_split_whitespace(pc.utf8_trim_whitespace(pc.utf8_lower(pc.fill_null(texts, "").cast(pa.large_string()))))
         bounds = np.asarray(lists.offsets).astype(np.int64)
         coded = lists.flatten().dictionary_encode()
         words = coded.dictionary.to_pylist()
