@@ -37,7 +37,7 @@ from pyspark.sql import functions as F
 from digest_engine.llm.common import cut, stored
 
 HEAVY, HELD_OUT, QUANTILE, LEAST = 1000, 10, 0.995, 20
-SLICE_BYTES, SHARD_BYTES = 14 << 20, 12 << 20
+SLICE_BYTES, SHARD_BYTES = 10 << 20, 12 << 20
 #: Bits by which hashes are wider than the count of tokens; a wrong match has a chance of about one in 2 ** SPARE_BITS.
 SPARE_BITS = 10
 #: Labels up to this many rows are broadcast; beyond it they are joined by a shuffle.
@@ -117,6 +117,10 @@ def _summed(keys: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, ...]:
 class Slice:
     """The words of some texts: hashes of distinct words (marks last), and codes of all tokens with their documents."""
 
+    def pairs(self) -> np.ndarray:
+        """A number for the pair of words that ends at each token."""
+        return self.context.astype(np.int64) * len(self.hash) + self.target
+
     def __init__(self, texts: pa.Array, bits: int):
         # trimmed first: pyarrow's split leaves white space at the very end of a column on its last word
         lists = pc.utf8_split_whitespace(pc.utf8_trim_whitespace(pc.utf8_lower(pc.fill_null(texts, "").cast(pa.large_string()))))
@@ -125,22 +129,23 @@ class Slice:
         words = coded.dictionary.to_pylist()
         self.hash = np.concatenate([_hash(words), [_mark(START), _mark(STOP)]]).astype(np.uint64) >> np.uint64(64 - bits)
         # an empty string is what splitting leaves at the ends of a text; it is no word
-        index = np.asarray(coded.indices).astype(np.int64)
-        doc = np.repeat(np.arange(len(texts)), np.diff(bounds))
+        index = np.asarray(coded.indices).astype(np.int32)
+        del lists, coded
+        doc = np.repeat(np.arange(len(texts), dtype=np.int32), np.diff(bounds))
         if "" in words:
             real = index != words.index("")
             index, doc = index[real], doc[real]
         n = np.bincount(doc, minlength=len(texts)) + 1
         ends = np.cumsum(n)
         self.n_docs, self.tokens = len(texts), n
-        self.target = np.full(int(n.sum()), len(words) + 1, dtype=np.int64)
+        self.target = np.full(int(n.sum()), len(words) + 1, dtype=np.int32)
         inner = np.ones(len(self.target), dtype=bool)
         inner[ends - 1] = False
         self.target[inner] = index
         self.context = np.empty_like(self.target)
         self.context[1:] = self.target[:-1]
         self.context[ends - n] = len(words)
-        self.doc = np.repeat(np.arange(len(texts)), n)
+        self.doc = np.repeat(np.arange(len(texts), dtype=np.int32), n)
 
 
 def _slices(column: pa.Array, most: int) -> list[tuple[int, int]]:
@@ -202,7 +207,7 @@ def _train_slices(shards: int, bits: int, heavy: np.ndarray):
         name = TaskContext.get().partitionId() << 24
         for table in _batched(batches, SLICE_BYTES):
             s = Slice(_text(table), bits)
-            pairs, n = np.unique(s.context * len(s.hash) + s.target, return_counts=True)
+            pairs, n = np.unique(s.pairs(), return_counts=True)
             u, v = s.hash[pairs // len(s.hash)], s.hash[pairs % len(s.hash)]
             order = np.argsort(u, kind="stable")
             u, v, n = u[order], v[order], n[order].astype(np.uint32)
@@ -347,10 +352,10 @@ def _score_slices(shards: int, bits: int):
                 ids = np.array([x if x is not None else -(1 << 63) for x in part.column("row").to_pylist()], dtype=np.int64)
                 rows = [(name % shards, "i", name, ids.tobytes() + s.tokens.astype(np.int64).tobytes())]
                 word = s.target < len(s.hash) - 2
-                once = np.unique(s.context * len(s.hash) + s.target, return_inverse=True)
+                once = np.unique(s.pairs(), return_inverse=True)
                 edge = np.array([s.hash[-2], s.hash[-1]])
                 for codes, hashes, doc in ((s.target[word], s.hash, s.doc[word]), (once[1], pair_hash(s.hash[once[0] // len(s.hash)], s.hash[once[0] % len(s.hash)], bits), s.doc), (np.repeat([0, 1], s.n_docs), edge, np.tile(np.arange(s.n_docs), 2))):
-                    keys, times = np.unique(codes * s.n_docs + doc, return_counts=True)
+                    keys, times = np.unique(codes.astype(np.int64) * s.n_docs + doc, return_counts=True)
                     code, doc = keys // s.n_docs, (keys % s.n_docs).astype(np.uint16)
                     used, first, many = np.unique(code, return_index=True, return_counts=True)
                     h = hashes[used]

@@ -141,7 +141,7 @@ class WordEncoder:
 
     MARK = "\x01"
 
-    def __init__(self, path: str, remember: int = 600_000, together: int = 20):
+    def __init__(self, path: str, remember: int = 200_000, together: int = 20):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -175,6 +175,17 @@ class WordEncoder:
         self.start, self.size, self.pool = [np.zeros(1, np.int64)], [np.zeros(1, np.int64)], [np.zeros(0, np.uint32)]
         self.pooled, self.places = 0, 1
 
+    def trim(self) -> None:
+        """Keep the words learned first: a bounded memory in which the frequent words stay."""
+        if len(self.place) <= self.remember:
+            return
+        while len(self.place) > self.remember:
+            self.place.popitem()
+        self.places = max(self.place.values()) + 1
+        self.start, self.size = [self.start[0][: self.places].copy()], [self.size[0][: self.places].copy()]
+        self.pooled = int((self.start[0] + self.size[0]).max())
+        self.pool = [self.pool[0][: self.pooled].copy()]
+
     def _add(self, words: list[str], flat: np.ndarray, sizes: np.ndarray) -> None:
         self.place.update(zip(words, range(self.places, self.places + len(words)), strict=True))
         self.places += len(words)
@@ -253,8 +264,7 @@ class WordEncoder:
         bounds = np.asarray(lists.offsets).astype(np.int64)
         coded = lists.flatten().dictionary_encode()
         words, index = coded.dictionary.to_pylist(), np.asarray(coded.indices)
-        if len(self.place) > self.remember:
-            self.forget()
+        self.trim()
         at = np.array(list(map(self.place.get, words, repeat(-1))), dtype=np.int64)
         missing = np.flatnonzero(at < 0).tolist()
         if missing:

@@ -324,6 +324,18 @@ def test_words_pack_and_unpack():
     assert len(token_ids.pack(np.zeros(128, np.uint64))[0]) == 3
 
 
+def test_encoder_with_a_small_memory():
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    t, rng = Tokenizer.from_file(tokenizer_path()), random.Random(13)
+    small = token_ids.WordEncoder(tokenizer_path(), remember=20, together=3)
+    for _ in range(5):
+        texts = [words(rng, 40, 90) + ". Word, WORD; it's" for _ in range(4)]
+        ids, lens = small(pa.array(texts), 2)
+        assert ids.tolist() == [x for text in texts for x in [*t.encode(text, add_special_tokens=False).ids, 2]]
+
+
 def test_token_files(spark):
     from tokenizers import Tokenizer
 
