@@ -75,3 +75,12 @@ def run_all(df: DataFrame, spark: SparkSession, name: str, mode: str = "append")
     q = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.table(name)
+
+
+def pairs_within(left: DataFrame, right: DataFrame, seconds: int, late: str = "1 hour") -> DataFrame:
+    """A stream-stream join: events of two streams of one user, the right one at most some seconds after the left.
+    Both watermarks and the interval bound the state."""
+    a = left.withWatermark("ts", late).select(F.col("user_id").alias("l_user"), F.col("ts").alias("l_ts"), F.col("event_id").alias("l_event"))
+    b = right.withWatermark("ts", late).select(F.col("user_id").alias("r_user"), F.col("ts").alias("r_ts"), F.col("event_id").alias("r_event"))
+    near = F.expr(f"l_user = r_user AND r_ts >= l_ts AND r_ts <= l_ts + INTERVAL {int(seconds)} SECONDS")
+    return a.join(b, near)

@@ -46,3 +46,24 @@ def test_readers(spark, tiny, tmp_path):
         path = str(tmp_path / kind)
         df.write.format(kind).save(path)
         assert read_table(spark, path, kind, df.schema).exceptAll(df).isEmpty()
+
+
+def test_stream_stream_join(spark, tiny, tmp_path):
+    df, path = folder(spark, tiny, tmp_path)
+    kinds = sorted(r[0] for r in df.select("event_type").distinct().collect())
+    one, two = (events_stream(spark, path).where(F.col("event_type") == k) for k in kinds[:2])
+    got = se.run_all(se.pairs_within(one, two, 3600, "3650 days"), spark, "s4")
+    a, b = (df.where(F.col("event_type") == k).withColumn("ts", F.col("ts").cast("timestamp")) for k in kinds[:2])
+    want = a.alias("a").join(b.alias("b"), F.expr("a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 3600 SECONDS"))
+    assert got.count() == want.count()
+
+
+def test_functions(spark, tiny):
+    from digest_engine.functions.json_leaves import leaf, leaves
+    from digest_engine.functions.text import tokens
+    from digest_engine.functions.udf import tokens_udf
+
+    row = spark.createDataFrame([('{"k": 69, "z": "Ab c"}',), ("{bad",), (None,)], "j string").select(leaf("j", "$.k", "int").alias("k"), leaves("j").alias("v")).collect()
+    assert [(r.k, r.v) for r in row] == [(69, "69 Ab c"), (None, row[1].v), (None, None)]
+    df = spark.read.parquet(f"{tiny}/part.parquet")
+    assert df.where(tokens(F.col("p_name")) != tokens_udf("p_name")).isEmpty()
