@@ -13,6 +13,7 @@ no weight of their own (the usual pruning).
 
 Words that make up more than 1 / HEAVY of a slice are the heavy contexts (HEAVY at most): their pairs are dealt by both
 words, so no shard gets all of a frequent word's pairs, and their sums, a bounded list, are added up on the driver.
+Their own weights go along with the scoring tasks, so the commonest words of a text are not shuffled.
 
 Perplexity is e to the mean negative log likelihood of a word. A document is rejected if it exceeds the QUANTILE of its
 language's held-out trusted documents (every HELD_OUT-th by hash, kept from training); languages with fewer than
@@ -270,7 +271,10 @@ def _merge_words(heavy: np.ndarray):
         row["d"] = sum((np.frombuffer(d, np.int64) for d in of("d")), np.zeros(4, np.int64)).tobytes()
         row["k"] = np.array([*((n == k).sum() for k in (1, 2, 3, 4)), (n > 2).sum(), n.sum(), len(n)], np.int64).tobytes()
         own = np.isin(u, heavy)
-        row["h"] = np.stack([u[own].view(np.int64), *(x[own] for x in stats)], axis=1).astype(np.int64).tobytes()
+        # a heavy word's predecessors: 0 if it never follows another
+        at = np.minimum(np.searchsorted(words, u[own]), max(0, len(words) - 1))
+        follows = np.where(words[at] == u[own], n[at], 0) if len(words) else np.zeros(own.sum(), np.int64)
+        row["h"] = np.stack([u[own].view(np.int64), *(x[own] for x in stats), follows], axis=1).astype(np.int64).tobytes()
         return pa.Table.from_pylist([row], schema=_MODEL)
 
     return run
@@ -279,7 +283,7 @@ def _merge_words(heavy: np.ndarray):
 class Constants:
     """The model's numbers that all shards share."""
 
-    def __init__(self, pair_counts, word_counts, heavy: dict[int, tuple[int, int, int, int]]):
+    def __init__(self, pair_counts, word_counts, heavy: dict[int, tuple[int, int, int, int, int]]):
         self.d = discounts(pair_counts)
         n1, n2, n3, n4, up, self.total, kinds = word_counts
         self.e = discounts((n1, n2, n3, n4))
@@ -288,6 +292,13 @@ class Constants:
         self.unseen = max(self.spread, 1e-9) / (kinds + 1)
         self.heavy = heavy
 
+    def heavy_weights(self) -> tuple[np.ndarray, np.ndarray]:
+        """The heavy words in order, and their weights."""
+        keys = np.array(sorted(self.heavy), dtype=np.int64)
+        rows = np.array([self.heavy[k] for k in sorted(self.heavy)], dtype=np.int64).reshape(-1, 5)
+        p = np.where(rows[:, 4] > 0, self.word(rows[:, 4]), self.unseen) if len(rows) else np.zeros(0)
+        return keys.view(np.uint64), np.log(self.backoff(*rows[:, :4].T)) + np.log(p) - math.log(self.unseen)
+
     def word(self, n: np.ndarray) -> np.ndarray:
         return np.maximum(n - np.take(self.e, np.minimum(n, 3)), 0.0) / self.total + self.unseen
 
@@ -300,7 +311,7 @@ def _weights(shards: int, bits: int, k: Constants):
     heavy = np.array(sorted(k.heavy), dtype=np.int64).view(np.uint64)
     order = np.argsort(heavy)
     heavy = heavy[order]
-    sums = np.array([k.heavy[h] for h in sorted(k.heavy)], dtype=np.int64).reshape(-1, 4)[order]
+    sums = np.array([k.heavy[h] for h in sorted(k.heavy)], dtype=np.int64).reshape(-1, 5)[order, :4]
 
     def one(data: dict[str, bytes]) -> list[tuple]:
         words, n = unpack(data["w"], np.uint64, np.int64)
@@ -337,7 +348,7 @@ def _both(a: bytes, b: bytes) -> bytes:
     return np.int64(len(a)).tobytes() + a + b
 
 
-def _score_slices(shards: int, bits: int):
+def _score_slices(shards: int, bits: int, heavy: np.ndarray, weight: np.ndarray):
     """Each slice's words and pairs, dealt by hash: distinct hashes, how many documents have each, those, and how often."""
 
     def run(batches):
@@ -350,8 +361,13 @@ def _score_slices(shards: int, bits: int):
                 part = table.slice(a, 1 << 16)
                 s = Slice(_text(part), bits)
                 ids = np.array([x if x is not None else -(1 << 63) for x in part.column("row").to_pylist()], dtype=np.int64)
-                rows = [(name % shards, "i", name, ids.tobytes() + s.tokens.astype(np.int64).tobytes())]
-                word = s.target < len(s.hash) - 2
+                at = np.minimum(np.searchsorted(heavy, s.hash), max(0, len(heavy) - 1))
+                common = heavy[at] == s.hash if len(heavy) else np.zeros(len(s.hash), bool)
+                common[-2:] = False  # the marks are dealt as any word
+                own = np.where(common, weight[at], 0.0) if len(heavy) else np.zeros(len(s.hash))
+                begun = np.bincount(s.doc, weights=own[s.target], minlength=s.n_docs)
+                rows = [(name % shards, "i", name, ids.tobytes() + s.tokens.astype(np.int64).tobytes() + begun.tobytes())]
+                word = (s.target < len(s.hash) - 2) & ~common[s.target]
                 once = np.unique(s.pairs(), return_inverse=True)
                 edge = np.array([s.hash[-2], s.hash[-1]])
                 for codes, hashes, doc in ((s.target[word], s.hash, s.doc[word]), (once[1], pair_hash(s.hash[once[0] // len(s.hash)], s.hash[once[0] % len(s.hash)], bits), s.doc), (np.repeat([0, 1], s.n_docs), edge, np.tile(np.arange(s.n_docs), 2))):
@@ -425,8 +441,9 @@ def _score_shard(table: pa.Table) -> pa.Table:
 def _score_documents(unseen: float):
     def run(table: pa.Table) -> pa.Table:
         kinds, data = table.column("kind").to_pylist(), table.column("data").to_pylist()
-        ids, tokens = np.frombuffer(next(d for k, d in zip(kinds, data, strict=True) if k == "i"), np.int64).reshape(2, -1)
-        total = tokens * math.log(unseen)
+        first = next(d for k, d in zip(kinds, data, strict=True) if k == "i")
+        ids, tokens, begun = np.frombuffer(first, np.int64).reshape(3, -1)
+        total = tokens * math.log(unseen) + begun.view(np.float64)
         for k, d in sorted((k, d) for k, d in zip(kinds, data, strict=True) if k == "w"):
             x = np.frombuffer(d, np.float64)
             total[: len(x)] += x
@@ -466,12 +483,12 @@ def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None) -> Dat
     for r in model.select("d", "k", "h").toLocalIterator():
         pair_counts += np.frombuffer(bytes(r["d"]), np.int64)
         word_counts += np.frombuffer(bytes(r["k"]), np.int64)
-        sums |= {int(x[0]): tuple(map(int, x[1:])) for x in np.frombuffer(bytes(r["h"]), np.int64).reshape(-1, 5)}
+        sums |= {int(x[0]): tuple(map(int, x[1:])) for x in np.frombuffer(bytes(r["h"]), np.int64).reshape(-1, 6)}
     if not pair_counts.sum():
         return None
     constants = Constants(pair_counts, tuple(map(int, word_counts)), sums)
     weights = model.select("w", "u", "p").mapInArrow(_weights(shards, bits, constants), BLOBS)
-    asked = texts.select(F.col("doc_id").alias("row"), "text").mapInArrow(_score_slices(shards, bits), BLOBS)
+    asked = texts.select(F.col("doc_id").alias("row"), "text").mapInArrow(_score_slices(shards, bits, *constants.heavy_weights()), BLOBS)
     partial = weights.unionByName(asked).groupBy("shard").applyInArrow(_score_shard, PARTIAL)
     return partial.groupBy("slice").applyInArrow(_score_documents(constants.unseen), "row long, n_words long, log_likelihood double")
 
