@@ -148,7 +148,7 @@ def _digest_query(spec: tuple, method: str | None = None) -> Query:
 
 def index_postings_star(spark: SparkSession, sf_dir: str) -> DataFrame:
     catalog = Catalog.from_dir(spark, sf_dir, STAR)
-    return index_module.all_postings(catalog).select("rel", "attr", "rid", "tok", F.size("positions").alias("times"), F.array_min("positions").alias("first_pos"))
+    return index_module.all_postings(catalog).select("rel", "attr", "rid", "tok", F.size("positions").cast("long").alias("times"), F.array_min("positions").cast("long").alias("first_pos"))
 
 
 def index_term_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -275,7 +275,7 @@ def rollup_terms(spark, sf_dir):
 
 def window_rank(spark, sf_dir):
     w = Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey")
-    return _t(spark, sf_dir, "customer").select("c_custkey", F.rank().over(w).alias("r"), F.ntile(4).over(w).alias("quarter"), F.lag("c_custkey").over(w).alias("before"))
+    return _t(spark, sf_dir, "customer").select("c_custkey", F.rank().over(w).cast("long").alias("r"), F.ntile(4).over(w).cast("long").alias("quarter"), F.lag("c_custkey").over(w).alias("before"))
 
 
 def window_running(spark, sf_dir):
