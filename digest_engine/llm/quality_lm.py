@@ -40,7 +40,7 @@ from digest_engine.llm.common import cut, stored
 HEAVY, HELD_OUT, QUANTILE, LEAST = 1000, 10, 0.995, 20
 SLICE_BYTES, SHARD_BYTES = 10 << 20, 12 << 20
 #: Bits by which hashes are wider than the count of tokens; a wrong match has a chance of about one in 2 ** SPARE_BITS.
-SPARE_BITS = 10
+SPARE_BITS = 9
 #: Labels up to this many rows are broadcast; beyond it they are joined by a shuffle.
 SMALL_LABELS = 2_000_000
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -69,8 +69,10 @@ def pair_hash(u: np.ndarray, v: np.ndarray, bits: int) -> np.ndarray:
     return ((y ^ (y >> np.uint64(32))) * _M1) >> np.uint64(64 - bits)
 
 
-def shard_of(h: np.ndarray, shards: int) -> np.ndarray:
-    return ((((h + _M1) * _M2) >> np.uint64(33)) % np.uint64(shards)).astype(np.int64)
+def shard_of(h: np.ndarray, shards: int, bits: int) -> np.ndarray:
+    """Shards are ranges of hashes: within one, hashes lie close together and their differences are short."""
+    low = np.uint64(max(0, bits - 40))
+    return (((h >> low) * np.uint64(shards)) >> np.uint64(min(bits, 40))).astype(np.int64)
 
 
 def hash_bits(text_bytes: int) -> int:
@@ -212,14 +214,14 @@ def _train_slices(shards: int, bits: int, heavy: np.ndarray):
             u, v = s.hash[pairs // len(s.hash)], s.hash[pairs % len(s.hash)]
             order = np.argsort(u, kind="stable")
             u, v, n = u[order], v[order], n[order].astype(np.uint32)
-            by = np.where(np.isin(u, heavy), u + v * _M1, u)
-            yield _rows(_dealt(shard_of(by, shards), shards, "n", name, u, v, n))
+            by = np.where(np.isin(u, heavy), (u + v * _M1) >> np.uint64(64 - bits), u)
+            yield _rows(_dealt(shard_of(by, shards, bits), shards, "n", name, u, v, n))
             name += 1
 
     return run
 
 
-def _merge_pairs(shards: int, heavy: np.ndarray):
+def _merge_pairs(shards: int, bits: int, heavy: np.ndarray):
     """Counts of a shard's pairs: contexts (u), pairs and distinct predecessors by word (v), counts of counts (d)."""
 
     def run(table: pa.Table) -> pa.Table:
@@ -233,14 +235,14 @@ def _merge_pairs(shards: int, heavy: np.ndarray):
         stats = [np.add.reduceat(x, begin) for x in (n, (n == 1).astype(np.int64), (n == 2).astype(np.int64), (n > 2).astype(np.int64))]
         which = np.repeat(np.arange(len(begin)), np.diff([*begin, len(u)]))
         own = ~np.isin(u[begin], heavy)
-        rows = _dealt(shard_of(u[begin], shards), shards, "u", 0, u[begin], *(x.astype(np.uint32) for x in stats))
+        rows = _dealt(shard_of(u[begin], shards, bits), shards, "u", 0, u[begin], *(x.astype(np.uint32) for x in stats))
         more = n > 1
         known = own[which[more]]
         at = which[more]
-        rows += _dealt(shard_of(v[more], shards), shards, "p", 0, v[more], u[more], n[more].astype(np.uint32), *(np.where(known, x[at], 0).astype(np.uint32) for x in stats))
+        rows += _dealt(shard_of(v[more], shards, bits), shards, "p", 0, v[more], u[more], n[more].astype(np.uint32), *(np.where(known, x[at], 0).astype(np.uint32) for x in stats))
         words, before = np.unique(v, return_counts=True)
-        rows += _dealt(shard_of(words, shards), shards, "v", 0, words, before.astype(np.uint32))
-        rows.append((int(shard_of(u[:1], shards)[0]), "d", 0, np.array([(n == k).sum() for k in (1, 2, 3, 4)], np.int64).tobytes()))
+        rows += _dealt(shard_of(words, shards, bits), shards, "v", 0, words, before.astype(np.uint32))
+        rows.append((int(shard_of(u[:1], shards, bits)[0]), "d", 0, np.array([(n == k).sum() for k in (1, 2, 3, 4)], np.int64).tobytes()))
         return pa.Table.from_batches([_rows(rows)])
 
     return run
@@ -322,7 +324,7 @@ def _weights(shards: int, bits: int, k: Constants):
         weight = np.zeros(len(every))
         weight[np.searchsorted(every, words)] += np.log(p) - math.log(k.unseen)
         weight[np.searchsorted(every, u)] += np.log(g)
-        rows = _dealt(shard_of(every, shards), shards, "f", 0, every, weight.astype(np.float32))
+        rows = _dealt(shard_of(every, shards, bits), shards, "f", 0, every, weight.astype(np.float32))
         v, u, c, *stats = unpack(data["p"], np.uint64, np.uint64, *[np.uint32] * 5)
         if len(v):
             stats = np.stack([x.astype(np.int64) for x in stats])
@@ -333,7 +335,7 @@ def _weights(shards: int, bits: int, k: Constants):
             pv = p[np.searchsorted(words, v)]
             full = np.maximum(c - np.take(k.d, np.minimum(c, 3)), 0.0) / stats[0] + g * pv
             pairs = pair_hash(u, v, bits)
-            rows += _dealt(shard_of(pairs, shards), shards, "f", 0, pairs, (np.log(full) - np.log(g) - np.log(pv)).astype(np.float32))
+            rows += _dealt(shard_of(pairs, shards, bits), shards, "f", 0, pairs, (np.log(full) - np.log(g) - np.log(pv)).astype(np.float32))
         return rows
 
     def run(batches):
@@ -375,7 +377,7 @@ def _score_slices(shards: int, bits: int, heavy: np.ndarray, weight: np.ndarray)
                     code, doc = keys // s.n_docs, (keys % s.n_docs).astype(np.uint16)
                     used, first, many = np.unique(code, return_index=True, return_counts=True)
                     h = hashes[used]
-                    to = shard_of(h, shards)
+                    to = shard_of(h, shards, bits)
                     order = np.lexsort((h, to))
                     lengths = many[order]
                     take = np.repeat(first[order] - (np.cumsum(lengths) - lengths), lengths) + np.arange(lengths.sum())
@@ -476,7 +478,7 @@ def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None) -> Dat
     bits, shards = hash_bits(size), shards or max(8, -(-size // SHARD_BYTES))
     heavy = np.array(heavy_words(trusted, bits), dtype=np.int64).view(np.uint64)
     sent = trusted.select("text").mapInArrow(_train_slices(shards, bits, heavy), BLOBS)
-    merged = sent.groupBy("shard").applyInArrow(_merge_pairs(shards, heavy), BLOBS)
+    merged = sent.groupBy("shard").applyInArrow(_merge_pairs(shards, bits, heavy), BLOBS)
     model = stored(merged.groupBy("shard").applyInArrow(_merge_words(heavy), MODEL), "language_model")
     # a few numbers a shard, and the sums of HEAVY words
     pair_counts, word_counts, sums = np.zeros(4, np.int64), np.zeros(7, np.int64), {}
