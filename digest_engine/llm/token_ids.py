@@ -141,7 +141,7 @@ class WordEncoder:
 
     MARK = "\x01"
 
-    def __init__(self, path: str, remember: int = 200_000, together: int = 20):
+    def __init__(self, path: str, remember: int = 500_000, together: int = 20):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
