@@ -9,6 +9,9 @@ Texts with equal fingerprints are one entry, so exact copies are never paired. A
 into chunks, and pairs of chunks are compared as arrays in separate tasks; each task returns a spanning forest of the
 links it found, so no group is expanded into its pairs and no link between different fingerprints is lost.
 
+Whole documents (one_of_each_group) differ in too many bits for that: near_documents joins their sets of shingles by
+prefix, so that all pairs of similarity 0.8 meet, and verifies the similarity itself.
+
 Defined cases: null or empty text has fingerprint zero and is linked like any other; fewer words than a shingle: the
 whole sequence is one shingle; repeated rows are in one class; rows with a null doc_id belong to the class of their
 fingerprint; an empty table gives no rows; other columns are ignored.
@@ -26,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from digest_engine.llm.common import cut
+from digest_engine.llm.common import cut, stored
 from digest_engine.llm.components import components
 
 CHUNK = 1024
@@ -200,7 +203,11 @@ def _compare(rule: Linking):
 def links(entries: DataFrame, rule: Linking, chunk: int = CHUNK) -> DataFrame:
     """a, b: links that connect all entries (node, sig) that the rule joins; sig must differ between entries."""
     keys = F.array(*[rule.key(c) for c in range(len(rule.keys))])
-    posted = entries.select("node", F.explode(keys).alias("key"))
+    return meet(entries.select("node", F.explode(keys).alias("key")), entries, _compare(rule), chunk)
+
+
+def meet(posted: DataFrame, entries: DataFrame, compare, chunk: int = CHUNK) -> DataFrame:
+    """a, b: what compare finds among the entries (node, sig) that are posted (node, key) under the same key."""
     sizes = posted.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
     # most keys have one entry; only the others fetch their signatures
     held = posted.join(sizes, "key").join(entries, "node")
@@ -212,7 +219,7 @@ def links(entries: DataFrame, rule: Linking, chunk: int = CHUNK) -> DataFrame:
     pairs = chunks.select("key", "c", "m", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("d")).groupBy("key", F.least("c", "d").alias("x"), F.greatest("c", "d").alias("y")).agg(F.sort_array(F.collect_list(F.struct("c", "m"))).alias("s"))
     both = F.flatten("s.m")
     large = pairs.select(both["node"].alias("node"), both["sig"].alias("sig"), F.when(F.col("x") < F.col("y"), F.size(F.col("s")[0]["m"])).alias("split"))
-    return small.unionByName(large).mapInArrow(_compare(rule), "a long, b long")
+    return small.unionByName(large).mapInArrow(compare, "a long, b long")
 
 
 def classes(sigs: DataFrame, rule: Linking) -> DataFrame:
@@ -230,17 +237,162 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, bits: int = 2) -> DataFra
     return found.select("doc_id", F.lower(F.lpad(F.hex(F.col("sig")[0]), 16, "0")).alias("fingerprint"), "component_id")
 
 
-#: Combinations of 3 of 32 byte positions under which whole documents are posted.
-WIDE_KEYS = tuple(tuple(sorted((5 * k + d) % 32 for d in (0, 11, 18))) for k in range(32))
-#: Documents: indexed by 256 bits over distinct words, of which small edits change few, and verified on 256 bits over
-#: 5-word shingles. A similarity (Jaccard) of 0.8 changes 39 of them on average; 48 takes in 19 of 20 such pairs.
-DOCUMENT_KINDS = (Fingerprint(5, lanes=4), Fingerprint(1, distinct=True, lanes=4))
-DOCUMENT_RULE = Linking(index=(4, 5, 6, 7), keys=WIDE_KEYS, shared=8, verify=(0, 1, 2, 3), bits=48)
+#: Documents are linked if the Jaccard similarity of their sets of SHINGLE-word shingles is NEAR / (NEAR + 1) or more.
+SHINGLE, NEAR = 5, 4
+#: The commonest shingles of a sample of the text go last in the order of shingles; which they are affects only the cost.
+SAMPLE_BYTES, COMMON, SKETCH = 32 << 20, 200_000, 8
+SETS = "doc_id long, e long, size int, sketch array<long>, keys array<long>, shingles binary"
+
+
+def shingle_sets(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct shingle hashes of each text, in order, one text after the other, and how many each has."""
+    from xxhash import xxh64_intdigest as h
+
+    words = [words_of(t or "") for t in texts]
+    lengths = np.fromiter(map(len, words), np.int64, len(words))
+    known: dict[bytes, int] = {}
+    for w in {x for each in words for x in each}:
+        known[w] = h(w, 42)
+    flat = np.fromiter((known[x] for each in words for x in each), np.uint64, int(lengths.sum()))
+    n = np.maximum(lengths - SHINGLE + 1, 0)
+    doc = np.repeat(np.arange(len(words)), n)
+    at = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(np.cumsum(lengths) - lengths, n)
+    x = np.zeros(len(at), np.uint64)
+    for k in range(SHINGLE):
+        x = (x ^ (x >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15) + flat[at + k]
+    x = (x ^ (x >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    x ^= x >> np.uint64(32)
+    short = np.flatnonzero((lengths > 0) & (n == 0))
+    x = np.concatenate([x, np.array([h(b" ".join(words[i]), 43) for i in short], np.uint64)])
+    doc = np.concatenate([doc, short])
+    order = np.lexsort((x, doc))
+    x, doc = x[order], doc[order]
+    new = np.ones(len(x), bool)
+    new[1:] = (x[1:] != x[:-1]) | (doc[1:] != doc[:-1])
+    return x[new], np.bincount(doc[new], minlength=len(texts))
+
+
+def common_shingles(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the shingles that most documents of a sample have, in order, and their places by count."""
+    size = docs.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
+    sample = docs.where(F.pmod(F.xxhash64(F.lit("sample"), "doc_id", "text"), F.lit(max(1, -(-size // SAMPLE_BYTES)))) == 0)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for a, b in _slices(batch.column(0), 4 << 20):
+                x, n = np.unique(shingle_sets(batch.column(0).slice(a, b - a).to_pylist())[0], return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)), pa.array(n.astype(np.int64))], names=["h", "n"])
+
+    found = sample.select("text").mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where("n > 2").orderBy(F.desc("n"), "h").limit(COMMON).toArrow()
+    h = found.column("h").to_numpy()[::-1].astype(np.int64).view(np.uint64)
+    order = np.argsort(h)
+    return h[order], order + 1
+
+
+def described(docs: DataFrame) -> DataFrame:
+    """Every row's doc_id, its set of shingles, the set's hash e, size, parity sketch and keys.
+
+    In one order of all shingles, two sets of similarity NEAR / (NEAR + 1) share one of their first
+    size - ceil(size * NEAR / (NEAR + 1)) + 1: these are the keys. A bit of the sketch is the parity of the number of
+    shingles that fall on it, so sketches differ in at most as many bits as the sets differ in shingles.
+    """
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    common = docs.sparkSession.sparkContext.broadcast(common_shingles(docs))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from xxhash import xxh64_intdigest as h
+
+        often, place = common.value
+        for batch in batches:
+            for a, b in _slices(batch.column(1), 4 << 20):
+                x, size = shingle_sets(batch.column(1).slice(a, b - a).to_pylist())
+                ends = np.cumsum(size)
+                sets = [x[e - n : e].tobytes() for e, n in zip(ends.tolist(), size.tolist(), strict=True)]
+                doc = np.repeat(np.arange(len(size)), size)
+                bits = np.bincount(doc * (64 * SKETCH) + (x & np.uint64(64 * SKETCH - 1)).astype(np.int64), minlength=len(size) * 64 * SKETCH)
+                sketch = np.packbits((bits & 1).astype(np.uint8)).view(np.int64)
+                rank = np.zeros(len(x), np.int64)
+                if len(often):
+                    at = np.minimum(np.searchsorted(often, x), len(often) - 1)
+                    rank = np.where(often[at] == x, place[at], 0)
+                x = x[np.lexsort((rank, doc))]
+                first = size - (size * NEAR + NEAR) // (NEAR + 1) + (size > 0)
+                keys = x[np.repeat(ends - size - (np.cumsum(first) - first), first) + np.arange(first.sum())]
+                lists = lambda v, n: pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum(n)]).astype(np.int32), pa.array(v.view(np.int64)))
+                e = np.array([h(s, 42) for s in sets], np.uint64).view(np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(e), pa.array(size.astype(np.int32)), lists(sketch, np.full(len(size), SKETCH)), lists(keys, first), pa.array(sets, pa.binary())], names=["doc_id", "e", "size", "sketch", "keys", "shingles"])
+
+    return stored(docs.mapInArrow(run, SETS), "shingle_sets")
+
+
+def _may_be_near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (nodes, sigs, split) as in _compare, with sigs (component, size, sketch): all pairs of two components whose
+    sizes and sketches do not rule the similarity out."""
+    for batch in batches:
+        found_a, found_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for nodes, sigs, split in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            node, sig = np.array(nodes, dtype=np.int64), np.array(sigs, dtype=np.int64)
+            left, right = (slice(0, split), slice(split, None)) if split else (slice(None), slice(None))
+            x, y = sig[left, 1][:, None], sig[right, 1][None, :]
+            near = (sig[left, 0][:, None] != sig[right, 0][None, :]) & (np.maximum(x, y) * NEAR <= np.minimum(x, y) * (NEAR + 1))
+            differ = sum(np.bitwise_count(sig[left, i][:, None] ^ sig[right, i][None, :]).astype(np.int16) for i in range(2, 2 + SKETCH))
+            near &= differ * (2 * NEAR + 1) <= x + y
+            a, b = np.nonzero(near if split else np.triu(near, 1))
+            found_a.append(node[a])
+            found_b.append(node[b + (split or 0)])
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], names=["a", "b"])
+
+
+def _similar(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The rows (a, b, x, y) whose sets x and y are near."""
+    for batch in batches:
+        a, b, x, y = batch.columns
+        near = []
+        for s, t in zip(x, y, strict=True):
+            s, t = np.frombuffer(s.as_buffer(), np.uint64), np.frombuffer(t.as_buffer(), np.uint64)
+            both = len(np.intersect1d(s, t, assume_unique=True))
+            near.append(both * (2 * NEAR + 1) >= NEAR * (len(s) + len(t)))
+        yield pa.RecordBatch.from_arrays([a, b], names=["a", "b"]).filter(pa.array(near, pa.bool_()))
+
+
+def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
+    """doc_id, component_id of every row: the classes of all pairs of documents whose shingle similarity is 0.8 or more.
+
+    Each list of documents that share a key is first compared with one of them, which joins a large group of near
+    copies without its pairs; then all pairs of the list that are not joined yet are compared.
+    """
+    rows = described(docs)
+    entries = rows.where("doc_id IS NOT NULL").dropDuplicates(["e"])
+    sets, small = entries.select("e", "shingles"), entries.select("e", "size", "sketch")
+    posted = entries.select("e", F.explode("keys").alias("key"))
+    lists = posted.groupBy("key").agg(F.count("*").alias("n"), F.min(F.struct(F.xxhash64("e"), "e"))["e"].alias("center")).where("n > 1")
+    held = cut(posted.join(lists, "key"))
+    differ = sum((F.bit_count(F.col("a_sketch")[i].bitwiseXOR(F.col("b_sketch")[i])) for i in range(SKETCH)), F.lit(0))
+    alike = (F.greatest("a_size", "b_size") * NEAR <= F.least("a_size", "b_size") * (NEAR + 1)) & (differ * (2 * NEAR + 1) <= F.col("a_size") + F.col("b_size"))
+
+    def near(pairs: DataFrame) -> DataFrame:
+        pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        for k in ("a", "b"):
+            pairs = pairs.join(small.toDF(k, f"{k}_size", f"{k}_sketch"), k)
+        pairs = pairs.where(alike).select("a", "b")
+        both = pairs.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b")
+        return cut(both.select("a", "b", "x", "y").mapInArrow(_similar, "a long, b long"))
+
+    star = near(held.where("e <> center").select(F.col("e").alias("a"), F.col("center").alias("b")))
+    joined = cut(components(star)).withColumnRenamed("node", "e")
+    of = cut(held.where("n > 2").join(joined, "e", "left").select("e", "key", F.coalesce("component", "e").alias("component")))
+    open_lists = of.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
+    left = cut(of.join(open_lists, "key"))
+    sigs = left.select("e", "component").distinct().join(small, "e").select(F.col("e").alias("node"), F.concat(F.array("component", F.col("size").cast("long")), "sketch").alias("sig"))
+    rest = near(meet(left.select(F.col("e").alias("node"), "key"), sigs, _may_be_near, chunk))
+    joined = components(star.unionByName(rest)).withColumnRenamed("node", "e")
+    named = cut(rows.select("doc_id", "e").join(joined, "e", "left").select("doc_id", F.coalesce("component", "e").alias("component")))
+    smallest = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    return named.join(smallest, "component").select("doc_id", "component_id")
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
     """The documents with the smallest doc_id of each group of near-duplicates; rows with a null doc_id stay."""
-    found = classes(fingerprints(docs, DOCUMENT_KINDS), DOCUMENT_RULE)
-    others = found.where("doc_id <> component_id").select("doc_id").distinct()
+    others = near_documents(docs).where("doc_id <> component_id").select("doc_id").distinct()
     kept = docs.join(others, "doc_id", "left_anti")
     return kept

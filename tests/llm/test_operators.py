@@ -163,6 +163,34 @@ def test_one_of_each_group_of_documents(spark):
     assert kept == set(range(12))
 
 
+def test_documents_with_changed_blocks_are_linked(spark):
+    rng = random.Random(14)
+
+    def shingles(t):
+        w = t.split()
+        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+
+    texts = []
+    for k in range(60):
+        w = words(rng, rng.randrange(80, 400), 10**6).split()
+        block = words(rng, max(1, int(len(w) * rng.uniform(0.12, 0.26))), 10**6).split()
+        at = rng.randrange(len(w))
+        cut = rng.randrange(len(w) - len(block))
+        texts += [" ".join(w), " ".join([w + block, block + w, w[:at] + block + w[at:], w[:cut] + w[cut + len(block) :], w[:cut] + block[: len(block) // 2] + w[cut + len(block) // 2 :]][k % 5])]
+    texts += ["a b", "a b c d e f", "", None]
+    sets = {i: shingles(t or "") or {t or ""} for i, t in enumerate(texts)}
+    jaccard = {k: len(sets[k] & sets[k + 1]) / len(sets[k] | sets[k + 1]) for k in range(0, 120, 2)}
+    assert sum(0.8 <= j <= 0.85 for j in jaccard.values()) > 8 and sum(j < 0.8 for j in jaccard.values()) > 8
+    # documents with a common passage, more than a chunk
+    passage = words(rng, 100, 10**6)
+    texts += [f"{passage} {words(rng, rng.randrange(5, 40), 10**6)}" for _ in range(40)]
+    sets = {i: shingles(t or "") or {t or ""} for i, t in enumerate(texts)}
+    want = brute_classes(sets, lambda a, b: len(a & b) * 5 >= 4 * len(a | b))
+    got = simhash.near_documents(docs(spark, texts), chunk=7).collect()
+    assert {r.doc_id: r.component_id for r in got} == want
+    assert {r.doc_id for r in simhash.one_of_each_group(docs(spark, texts)).collect()} == set(want.values())
+
+
 # 3
 
 
