@@ -8,8 +8,9 @@ slices sent. With c(u,v) the pair counts, a pair that the model has weighs
 
 so a document's log likelihood is a sum over its words of log g + log p and over its known pairs of the difference.
 Each of these weights is stored once under a hash, and scoring is one join of the documents' words and pairs with the
-weights: a shard returns one partial sum a document of each slice. Pairs seen once count in all statistics, but have
-no weight of their own (the usual pruning).
+weights: a shard returns one partial sum a document of each slice. Pairs seen once count in all statistics;
+whether they have a weight of their own is a parameter (pairs_from: 1 is the whole model, which the query and the
+pipeline use; 2 leaves them out, and a context's probabilities then add up to less than one).
 
 Words that make up more than 1 / HEAVY of a slice are the heavy contexts (HEAVY at most): their pairs are dealt by both
 words, so no shard gets all of a frequent word's pairs, and their sums, a bounded list, are added up on the driver.
@@ -221,7 +222,7 @@ def _train_slices(shards: int, bits: int, heavy: np.ndarray):
     return run
 
 
-def _merge_pairs(shards: int, bits: int, heavy: np.ndarray):
+def _merge_pairs(shards: int, bits: int, heavy: np.ndarray, pairs_from: int):
     """Counts of a shard's pairs: contexts (u), pairs and distinct predecessors by word (v), counts of counts (d)."""
 
     def run(table: pa.Table) -> pa.Table:
@@ -236,7 +237,7 @@ def _merge_pairs(shards: int, bits: int, heavy: np.ndarray):
         which = np.repeat(np.arange(len(begin)), np.diff([*begin, len(u)]))
         own = ~np.isin(u[begin], heavy)
         rows = _dealt(shard_of(u[begin], shards, bits), shards, "u", 0, u[begin], *(x.astype(np.uint32) for x in stats))
-        more = n > 1
+        more = n >= pairs_from
         known = own[which[more]]
         at = which[more]
         rows += _dealt(shard_of(v[more], shards, bits), shards, "p", 0, v[more], u[more], n[more].astype(np.uint32), *(np.where(known, x[at], 0).astype(np.uint32) for x in stats))
@@ -470,7 +471,7 @@ def held_out(doc_id: Column) -> Column:
     return F.pmod(F.xxhash64(F.lit("held out"), doc_id.cast("long")), F.lit(HELD_OUT)) == 0
 
 
-def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None) -> DataFrame | None:
+def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None, pairs_from: int = 2) -> DataFrame | None:
     """row (the doc_id), n_words, log_likelihood of every row of docs; None without trusted text."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     trusted = with_labels(texts, cut(trusted_ids(labels)), "left_semi").where(~held_out(F.col("doc_id")))
@@ -478,7 +479,7 @@ def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None) -> Dat
     bits, shards = hash_bits(size), shards or max(8, -(-size // SHARD_BYTES))
     heavy = np.array(heavy_words(trusted, bits), dtype=np.int64).view(np.uint64)
     sent = trusted.select("text").mapInArrow(_train_slices(shards, bits, heavy), BLOBS)
-    merged = sent.groupBy("shard").applyInArrow(_merge_pairs(shards, bits, heavy), BLOBS)
+    merged = sent.groupBy("shard").applyInArrow(_merge_pairs(shards, bits, heavy, pairs_from), BLOBS)
     model = stored(merged.groupBy("shard").applyInArrow(_merge_words(heavy), MODEL), "language_model")
     # a few numbers a shard, and the sums of HEAVY words
     pair_counts, word_counts, sums = np.zeros(4, np.int64), np.zeros(7, np.int64), {}
@@ -495,10 +496,10 @@ def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None) -> Dat
     return partial.groupBy("slice").applyInArrow(_score_documents(constants.unseen), "row long, n_words long, log_likelihood double")
 
 
-def judged(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, shards: int | None = None) -> DataFrame:
+def judged(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, shards: int | None = None, pairs_from: int = 2) -> DataFrame:
     """doc_id, lang, n_words, perplexity, threshold, rejected of every document (repeated rows once)."""
     langs = docs.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.min(F.col("lang").cast("string")).alias("lang"))
-    found = scores(docs, labels, shards)
+    found = scores(docs, labels, shards, pairs_from)
     if found is None:
         null = F.lit(None).cast("double")
         return langs.select("doc_id", "lang", F.lit(None).cast("long").alias("n_words"), null.alias("perplexity"), null.alias("threshold"), F.lit(False).alias("rejected"))

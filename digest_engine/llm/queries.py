@@ -32,7 +32,7 @@ def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_quality_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality_lm.judged(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+    return quality_lm.judged(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), pairs_from=1)
 
 
 def op4_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:

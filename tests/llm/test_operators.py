@@ -227,6 +227,30 @@ def test_quality_model_matches_brute_force(spark):
         assert math.log(got[i].perplexity) == pytest.approx(nll / (len(w) - 1), abs=1e-3)
 
 
+def test_pairs_seen_once_have_their_weight(spark):
+    rng = random.Random(15)
+    texts = [words(rng, rng.randrange(1, 40), 80) for _ in range(120)]
+    d = docs(spark, texts)
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(90)], "doc_id long, quality int, toxic int")
+    got = {r.doc_id: r for r in quality_lm.judged(d, labels, shards=3, pairs_from=1).collect()}
+    held = {r.doc_id for r in d.where(quality_lm.held_out(F.col("doc_id"))).collect()}
+    marked = [["<s>", *t.split(), "</s>"] for t in texts]
+    pairs = Counter(p for i in set(range(90)) - held for p in zip(marked[i], marked[i][1:], strict=False))
+    total, before = Counter(), Counter(v for _, v in pairs)
+    for (u, _), n in pairs.items():
+        total[u] += n
+    seen, kinds = Counter(pairs.values()), Counter(before.values())
+    disc, e = (quality_lm.discounts([c[k] for k in (1, 2, 3, 4)]) for c in (seen, kinds))
+    unseen = sum(e[min(n, 3)] for n in before.values()) / len(pairs) / (len(before) + 1)
+    word = {v: (n - e[min(n, 3)]) / len(pairs) + unseen for v, n in before.items()}
+    back = {u: sum(disc[min(n, 3)] for (x, _), n in pairs.items() if x == u) / c for u, c in total.items()}
+    p = lambda u, v: (max(pairs[u, v] - disc[min(pairs[u, v], 3)], 0) / total[u] if (u, v) in pairs else 0) + back.get(u, 1.0) * word.get(v, unseen)
+    assert all(sum(p(u, v) for v in [*word, "another"]) == pytest.approx(1) for u in total)
+    for i, w in enumerate(marked):
+        nll = -sum(math.log(p(u, v)) for u, v in zip(w, w[1:], strict=False))
+        assert math.log(got[i].perplexity) == pytest.approx(nll / (len(w) - 1), abs=1e-3)
+
+
 def test_quality_rejects_and_keeps(spark, small):
     d, labels = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
     got = quality_lm.judged(d, labels).join(labels, "doc_id").groupBy("quality").agg(F.avg(F.col("rejected").cast("int")).alias("share")).collect()
