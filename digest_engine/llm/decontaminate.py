@@ -27,8 +27,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+#: THRESHOLD retrieves what OVERLAP accepts: half of an item may hold less than half of its score, its words being common.
 WINDOW, PIECE, BLOCK, GRAM, MIN_WORDS = 64, 48, 8, 5, 8
-THRESHOLD, OVERLAP = 0.6, 0.5
+THRESHOLD, OVERLAP = 0.3, 0.5
 INDEX_BYTES = 16 << 20
 K1, B = 1.2, 0.75
 #: ASCII letters in lower case; ASCII punctuation and control characters as spaces; other bytes unchanged.

@@ -346,6 +346,23 @@ def test_decontamination(spark):
     assert decontaminate.contaminated(docs(spark, clean).limit(0), bench).count() == 0
 
 
+def test_retrieval_finds_what_the_overlap_accepts():
+    rng = random.Random(16)
+    common = [f"c{i}" for i in range(6)]
+    items = [" ".join(rng.choice(common) if rng.random() < 0.3 else f"r{rng.randrange(2000)}" for _ in range(rng.randrange(16, 90))) for _ in range(40)]
+    index = decontaminate.Index(list(enumerate(items)))
+    texts, want = [], set()
+    for i, item in enumerate(items):
+        for share in (0.5, 0.55, 0.6, 0.7):
+            w = item.split()
+            n = math.ceil(len(w) * share)
+            a = rng.randrange(len(w) - n + 1)
+            texts.append(" ".join([*(f"f{rng.randrange(10**6)}" for _ in range(rng.randrange(200))), *w[a : a + n], *(f"f{rng.randrange(10**6)}" for _ in range(100))]))
+            want.add((len(texts) - 1, i))
+            assert min(index.overlap(i, texts[-1].encode().split())) >= decontaminate.OVERLAP
+    assert {(number, item) for number, item, *_ in decontaminate.search(index, texts)} >= want
+
+
 @pytest.mark.parametrize("block", [1, 3, 64])
 def test_wand_finds_all_over_the_threshold(block):
     rng = random.Random(7)
