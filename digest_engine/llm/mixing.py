@@ -2,14 +2,15 @@
 
 Each source's documents, in a fixed pseudo-random order, form blocks. With weight w the k-th block of a source is
 released at floor(k / w) and due at ceil((k + 1) / w); each slot goes to the released block with the earliest deadline.
-As the weights add up to one, every source is within less than one block of its share at any time. Weights are held as
-whole slots of a period (RESOLUTION), so the schedule repeats: one period is planned on the driver from the sources'
-counts alone, and each block finds its slot by arithmetic. When a source runs out, the others go on with their weights
-scaled up (a new phase). No document is dropped or repeated.
+As the weights add up to one, every source is within less than one block of its share at any time. Weights are taken as
+exact fractions, without rounding, so this holds however many blocks there are. The driver plans slot by slot from the
+sources' counts alone; the plan is a number a block (BLOCK_ROWS rows), in rows of a period's blocks, broadcast to the
+blocks. When a source runs out, the others go on with their weights scaled up (a new phase). No document is dropped or
+repeated.
 
 Rows are numbered within (source, bucket), buckets of about BUCKET_ROWS rows, plus a prefix sum over bucket counts, so
-a source with a third of all rows is spread over many tasks. The plan has at most MAX_SOURCES sources and is the only
-thing broadcast: MAX_SOURCES phases of RESOLUTION slots, some MB. Only SQL functions touch rows.
+a source with a third of all rows is spread over many tasks. There are at most MAX_SOURCES sources; the plan goes
+through the shared folder as Parquet, written PLAN_BLOCKS blocks at a time. Only SQL functions touch rows.
 
 Defined cases: a null source is a source of its own; sources without a weight share what the others leave, or the mean
 weight; rows with equal doc_id are ordered by text; repeated rows stay; an empty table gives no rows; other columns
@@ -19,16 +20,20 @@ are passed through.
 from __future__ import annotations
 
 import heapq
-import json
+import math
+from collections.abc import Iterator
+from fractions import Fraction
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from digest_engine.llm.common import shared_path
+
 RESOLUTION = 1024
 MAX_SOURCES = 256
 BUCKET_ROWS = 1024
 BLOCK_ROWS = 16
-PLAN = "array<struct<name:string,missing:boolean,buckets:long,phases:array<struct<first:long,upto:long,base:long,share:int,slots:array<int>>>>>"
+PLAN_BLOCKS = 1 << 20
 
 
 def whole_shares(weights: list[float], period: int) -> list[int]:
@@ -68,25 +73,61 @@ def period_slots(shares: list[int]) -> list[list[int]]:
     return slots
 
 
-def plan_phases(blocks: list[int], weights: list[float], period: int = RESOLUTION) -> list[list[dict]]:
-    """For each source its phases: blocks first..upto-1 run at base + turn * period + slots[place in turn]."""
-    done = [0] * len(blocks)
-    out: list[list[dict]] = [[] for _ in blocks]
-    base = 0
-    live = [s for s, n in enumerate(blocks) if n]
+def exact_slots(blocks: list[int], weights: list[float]) -> Iterator[int]:
+    """The source of each slot: earliest deadline first among released blocks, by exact weights."""
+    whole = [Fraction(w) for w in weights]
+    scale = math.lcm(*(w.denominator for w in whole)) if whole else 1
+    part = [int(w * scale) for w in whole]
+    left = list(blocks)
+    live = [s for s, n in enumerate(left) if n]
     while live:
-        shares = whole_shares([weights[s] for s in live], period)
-        slots = period_slots(shares)
-        ends = [(blocks[s] - done[s] - 1) // a * period + p[(blocks[s] - done[s] - 1) % a] for s, a, p in zip(live, shares, slots, strict=True)]
-        length = min(ends) + 1
-        for s, a, p in zip(live, shares, slots, strict=True):
-            n = length // period * a + sum(x < length % period for x in p)
-            if n:
-                out[s].append({"first": done[s], "upto": done[s] + n, "base": base, "share": a, "slots": p})
-            done[s] += n
-        base += length
-        live = [s for s in live if done[s] < blocks[s]]
-    return out
+        total = sum(part[s] for s in live)
+        waiting = [(0, s) for s in live]
+        ready: list[tuple[int, int, int]] = []
+        done = dict.fromkeys(live, 0)
+        t = 0
+        while True:
+            while waiting and waiting[0][0] <= t:
+                _, s = heapq.heappop(waiting)
+                heapq.heappush(ready, (-(-(done[s] + 1) * total // part[s]), -part[s], s))
+            s = heapq.heappop(ready)[2]
+            yield s
+            t += 1
+            done[s] += 1
+            left[s] -= 1
+            if not left[s]:
+                break
+            heapq.heappush(waiting, (done[s] * total // part[s], s))
+        live = [s for s in live if left[s]]
+
+
+def stored_plan(spark: SparkSession, names: list, blocks: list[int], weights: list[float], period: int) -> DataFrame:
+    """p_name, piece, slots: the slots of the blocks piece * period and on of each source."""
+    schema = "p_name string, piece long, slots array<long>"
+    path = shared_path(spark, "mixing_plan")
+    spark.createDataFrame([], schema).write.parquet(path)
+    held: list[list[int]] = [[] for _ in blocks]
+    piece, rows, n = [0] * len(blocks), [], 0
+
+    def put(s: int) -> None:
+        rows.append((names[s], piece[s], held[s]))
+        held[s] = []
+        piece[s] += 1
+
+    for t, s in enumerate(exact_slots(blocks, weights)):
+        held[s].append(t)
+        if len(held[s]) == period:
+            put(s)
+            n += period
+            if n >= PLAN_BLOCKS:
+                spark.createDataFrame(rows, schema).write.mode("append").parquet(path)
+                rows, n = [], 0
+    for s, x in enumerate(held):
+        if x:
+            put(s)
+    if rows:
+        spark.createDataFrame(rows, schema).write.mode("append").parquet(path)
+    return spark.read.schema(schema).parquet(path)
 
 
 def target_weights(counts: dict, given: dict | None, power: float) -> dict:
@@ -107,25 +148,20 @@ def schedule(docs: DataFrame, weights: dict | None = None, power: float = 0.5, b
         raise ValueError(f"more than {MAX_SOURCES} sources")
     names = sorted(counts, key=lambda s: (s is None, s or ""))
     w = target_weights(counts, weights, power)
-    phases = plan_phases([-(-counts[s] // block_rows) for s in names], [w[s] for s in names], period)
-    plan = [{"name": s, "missing": s is None, "buckets": -(-counts[s] // BUCKET_ROWS), "phases": p} for s, p in zip(names, phases, strict=True)]
     spark = docs.sparkSession
-    table = spark.range(1).select(F.explode(F.from_json(F.lit(json.dumps(plan)), PLAN)).alias("p")).select(F.col("p.name").alias("p_name"), "p.missing", "p.buckets", "p.phases")
-    small = table.select("p_name", "missing", "buckets")
+    plan = stored_plan(spark, names, [-(-counts[s] // block_rows) for s in names], [w[s] for s in names], period)
+    small = spark.createDataFrame([(s, -(-counts[s] // BUCKET_ROWS)) for s in names], "p_name string, buckets long")
     h = F.xxhash64("doc_id", "text")
-    keyed = docs.join(F.broadcast(small), docs["source"].eqNullSafe(F.col("p_name"))).drop("p_name", "missing").withColumn("mix_h", h).withColumn("mix_bucket", F.pmod("mix_h", "buckets")).drop("buckets")
+    keyed = docs.join(F.broadcast(small), docs["source"].eqNullSafe(F.col("p_name"))).drop("p_name").withColumn("mix_h", h).withColumn("mix_bucket", F.pmod("mix_h", "buckets")).drop("buckets")
     sizes = keyed.groupBy("source", "mix_bucket").agg(F.count("*").alias("n"))
     before = sizes.select(F.col("source").alias("b_source"), F.col("mix_bucket").alias("b_bucket"), (F.sum("n").over(Window.partitionBy("source").orderBy("mix_bucket")) - F.col("n")).alias("before"))
     order = Window.partitionBy("source", "mix_bucket").orderBy("mix_h", "doc_id", "text")
     numbered = keyed.withColumn("mix_n", F.row_number().over(order))
     numbered = numbered.join(before, numbered["source"].eqNullSafe(F.col("b_source")) & (F.col("mix_bucket") == F.col("b_bucket"))).withColumn("mix_n", F.col("before") + F.col("mix_n") - 1).drop("before", "b_source", "b_bucket", "mix_h", "mix_bucket")
     placed = numbered.withColumn("mix_block", F.floor(F.col("mix_n") / block_rows).cast("long")).withColumn("mix_row", F.pmod("mix_n", F.lit(block_rows)).cast("int")).drop("mix_n")
-    placed = placed.join(F.broadcast(table.select("p_name", "phases")), placed["source"].eqNullSafe(F.col("p_name"))).drop("p_name")
-    phase = F.filter("phases", lambda p: (F.col("mix_block") >= p["first"]) & (F.col("mix_block") < p["upto"]))[0]
-    placed = placed.withColumn("mix_phase", phase)
-    turn = F.col("mix_block") - F.col("mix_phase.first")
-    slot = F.col("mix_phase.base") + F.floor(turn / F.col("mix_phase.share")).cast("long") * period + F.element_at("mix_phase.slots", (turn % F.col("mix_phase.share")).cast("int") + 1)
-    return placed.withColumn("mix_slot", slot.cast("long")).drop("phases", "mix_phase")
+    # a number a block: small beside the texts, so the plan goes to the rows
+    placed = placed.join(F.broadcast(plan), placed["source"].eqNullSafe(F.col("p_name")) & (F.floor(F.col("mix_block") / period) == F.col("piece")))
+    return placed.withColumn("mix_slot", F.element_at("slots", (F.col("mix_block") % period).cast("int") + 1)).drop("p_name", "piece", "slots")
 
 
 def mixed(docs: DataFrame, **how) -> DataFrame:

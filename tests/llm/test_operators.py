@@ -441,6 +441,20 @@ def test_every_source_stays_within_a_block_of_its_share(seed):
         assert all(abs(done[s] - shares[s] * (t + 1) / 256) < 1 for s in range(len(shares)))
 
 
+def test_exact_weights_hold_over_many_periods():
+    sizes = [5_000_000 / 16] + [500_000 / 16 * (0.5 + k / 19) for k in range(18)] + [1.0]
+    weights = [n**0.5 for n in sizes]
+    weights[-1] = sum(weights) / 5000
+    done, total = [0] * len(weights), sum(weights)
+    for t, s in zip(range(30_000), mixing.exact_slots([10**6] * len(weights), weights), strict=False):
+        done[s] += 1
+        assert abs(done[s] - weights[s] / total * (t + 1)) < 1
+        if t % 97 == 0:
+            assert all(abs(n - w / total * (t + 1)) < 1 for n, w in zip(done, weights, strict=True))
+    order = list(mixing.exact_slots([3, 0, 40], [0.5, 0.2, 0.25]))
+    assert Counter(order) == {0: 3, 2: 40}
+
+
 def test_mixing_keeps_all_rows(spark):
     rng = random.Random(10)
     n = 400
