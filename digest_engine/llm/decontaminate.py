@@ -31,6 +31,8 @@ from pyspark.sql import functions as F
 WINDOW, PIECE, BLOCK, GRAM, MIN_WORDS = 64, 48, 8, 5, 8
 THRESHOLD, OVERLAP = 0.3, 0.5
 INDEX_BYTES = 16 << 20
+#: The part of the threshold that frequent terms may give without being added up; it affects only the cost.
+SPARE = 0.1
 K1, B = 1.2, 0.75
 #: ASCII letters in lower case; ASCII punctuation and control characters as spaces; other bytes unchanged.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 or 48 <= c <= 57 else 32 for c in range(256))
@@ -162,7 +164,7 @@ class Index:
 
 def promising(index: Index, ids: np.ndarray, doc: np.ndarray, at: np.ndarray, counts: np.ndarray, window: int, threshold: float, frequent: np.ndarray) -> np.ndarray:
     """Numbers of the windows that may reach the threshold. For each window and piece the impacts of the rarer terms
-    are added up; the frequent ones together give any piece less than half the threshold. ids: term numbers of the
+    are added up; the frequent ones together give any piece less than SPARE of the threshold. ids: term numbers of the
     words that have one, doc and at: where they stand, counts: windows of each document (half overlapping)."""
     step = window // 2
     rare = ~frequent[ids]
@@ -178,14 +180,14 @@ def promising(index: Index, ids: np.ndarray, doc: np.ndarray, at: np.ndarray, co
     take = np.repeat(index.start[term] - (np.cumsum(size) - size), size) + np.arange(size.sum())
     keys, back = np.unique(np.repeat(where, size) * index.n + index.flat_items[take], return_inverse=True)
     score = np.bincount(back, weights=index.flat_impacts[take])
-    return np.unique(keys[score >= threshold / 2 - 1e-9] // index.n)
+    return np.unique(keys[score >= threshold * (1 - SPARE) - 1e-9] // index.n)
 
 
 def search(index: Index, texts: list[str], window: int = WINDOW, threshold: float = THRESHOLD, overlap: float = OVERLAP) -> Iterator[tuple[int, int, float, float, float]]:
     """(text number, item id, score, question and answer overlap) of verified items, once for each text and item."""
     if not index.n:
         return
-    frequent = index.frequent(threshold / 2)
+    frequent = index.frequent(threshold * SPARE)
     step = window // 2
     get = index.term.get
     words = [terms_of(t) for t in texts]
