@@ -10,7 +10,7 @@ part, seg, local_start (ids of the part before it), n_ids, doc_ids, doc_lens, of
 words (uint64). Parquet is the container because Spark's commit protocol then covers lost executors and any store.
 
 Defined cases: null text counts as empty, so the document has only its end id; rows with equal doc_id are ordered by
-text; a null doc_id comes first; an empty table writes an empty file; other columns are ignored.
+the text's XXH64, then by text; a null doc_id comes first; an empty table writes an empty file; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -131,12 +131,16 @@ def _spread(start: np.ndarray, size: np.ndarray) -> np.ndarray:
 
 
 class WordEncoder:
-    """Encodes texts with a tokenizer whose tokens never span a space or line feed, each distinct word once.
+    """Encodes texts, each distinct word once, with a tokenizer of the family this relies on: white space parts pieces
+    and is dropped, and letters, digits and other characters are pieces of their own. Any other tokenizer gets whole
+    texts instead (by_word is then False).
 
     New words go to the tokenizer many at a time, between marks that no word holds; words with the mark go alone. If the
-    tokenizer lowers letters, ASCII words are lowered beforehand, and if it parts letters from punctuation, a word's
-    closing punctuation is encoded apart: fewer words are left to encode, and the ids are the same. Words of plain small
-    letters, which its normaliser leaves as they are and its pre-tokeniser as one piece, go to its model without these.
+    tokenizer lowers letters, ASCII words are lowered beforehand, unless they could then hold one of its added tokens.
+    A word's closing punctuation is encoded apart if the normalised letter before it parts from a full stop, which is
+    asked of the tokenizer for each such letter: some letters end in a combining mark that joins the punctuation. Words
+    of plain small letters, which its normaliser leaves as they are and its pre-tokeniser as one piece, go to its model
+    without these.
     """
 
     MARK = "\x01"
@@ -155,8 +159,13 @@ class WordEncoder:
         self.lowers = '"Lowercase"' in json.dumps(about.get("normalizer"))
         said = json.dumps(about.get("pre_tokenizer"))
         self.parts = json.dumps(r"[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")[1:-1] in said and '"add_prefix_space": false' in said
+        added = [t["content"] for t in about.get("added_tokens") or ()]
+        self.by_word = self.parts and self.mark is not None and not any(any(c.isspace() for c in t) or t[:1] == self.MARK for t in added) and self._spaces_part()
+        #: characters of added tokens; a word that holds the first of one is not lowered beforehand
+        self.reserved = {t[0] for t in added if t}
+        self.parting: dict[str, bool] = {}
         self.plain = None
-        if self.lowers and self.parts and self.mark is not None:
+        if self.lowers and self.by_word and self._latin_stays():
             from tokenizers import normalizers, pre_tokenizers
 
             self.plain = Tokenizer.from_file(path)
@@ -165,6 +174,28 @@ class WordEncoder:
             self.plain = getattr(self.plain, "encode_batch_fast", self.plain.encode_batch)
         self.forget()
 
+    def _pieces(self, text: str) -> list[str]:
+        normalizer = self.tokenizer.normalizer
+        return [x for x, _ in self.tokenizer.pre_tokenizer.pre_tokenize_str(normalizer.normalize_str(text) if normalizer else text)]
+
+    def _spaces_part(self) -> bool:
+        """Whether white space only parts pieces: the same ids with one space, with two, with a line feed, and apart."""
+        ids = lambda t: self.tokenizer.encode(t, add_special_tokens=False).ids
+        apart = ids("ab") + ids("cd.") + ids("7")
+        return all(ids(t) == apart for t in ("ab cd. 7", "ab  cd. 7", "ab\ncd.\n 7", " ab cd. 7 "))
+
+    def _latin_stays(self) -> bool:
+        """Whether every small letter of ASCII and Latin-1 is left as it is."""
+        small = [c for c in map(chr, range(256)) if self.is_plain(c)]
+        normalizer = self.tokenizer.normalizer
+        return all(normalizer.normalize_str(c) == c for c in small) and len(self._pieces("".join(small))) == 1
+
+    def _parts_after(self, letter: str) -> bool:
+        """Whether punctuation after a letter is a piece of its own."""
+        if letter not in self.parting:
+            self.parting[letter] = self._pieces(letter + ".")[-1] == "."
+        return self.parting[letter]
+
     @staticmethod
     def is_plain(word: str) -> bool:
         """Small letters of ASCII and Latin-1, composed already."""
@@ -201,13 +232,13 @@ class WordEncoder:
         place, plain, whole, cores, tails = self.place, {}, [], [], []
         same: dict[str, str] = {}
         for w in words:
-            low = w.lower() if self.lowers and w.isascii() else w
+            low = w.lower() if self.lowers and w.isascii() and not self.reserved.intersection(w) else w
             if low != w:
                 same[w] = low
                 if low in place or low in plain:
                     continue
-            core = low.rstrip(self.TAIL) if self.parts else low
-            if core and core != low and core[-1].isalpha():
+            core = low.rstrip(self.TAIL)
+            if core and core != low and core[-1].isalpha() and self._parts_after(core[-1]):
                 for x in (core, low[len(core) :]):
                     if x not in place:
                         plain[x] = None
@@ -235,11 +266,11 @@ class WordEncoder:
         self.start, self.size, self.pool = ([np.concatenate(x)] for x in (self.start, self.size, self.pool))
 
     def _encode(self, words: list[str]) -> None:
-        alone = [w for w in words if self.mark is None or self.MARK in w]
+        alone = [w for w in words if self.MARK in w]
         if alone:
             each = [np.array(e.ids, dtype=np.uint32) for e in self.batch(alone, add_special_tokens=False)]
             self._add(alone, np.concatenate(each), np.array([len(x) for x in each], dtype=np.int64))
-            words = [w for w in words if self.mark is not None and self.MARK not in w]
+            words = [w for w in words if self.MARK not in w]
         if self.plain:
             plain = [self.is_plain(w) for w in words]
             self._encode_joined(self.plain, [w for w, p in zip(words, plain, strict=True) if p])
@@ -260,6 +291,9 @@ class WordEncoder:
         """All ids, each text's followed by end_id; the number of each text's."""
         if not len(texts):
             return np.zeros(0, np.uint32), np.zeros(0, np.int64)
+        if not self.by_word:
+            each = [np.array([*e.ids, end_id], dtype=np.uint32) for e in self.batch([t or "" for t in texts.to_pylist()], add_special_tokens=False)]
+            return np.concatenate(each), np.array([len(x) for x in each], dtype=np.int64)
         lists = pc.split_pattern(pc.replace_substring(pc.fill_null(texts, "").cast(pa.large_string()), "\n", " "), " ")
         bounds = np.asarray(lists.offsets).astype(np.int64)
         coded = lists.flatten().dictionary_encode()
