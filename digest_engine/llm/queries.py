@@ -75,6 +75,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 def oracle_sql() -> dict[str, str]:
     space = "' ' || chr(9) || chr(13) || chr(11) || chr(12)"
+    # a repeated run of at least MIN_RUN_WORDS lines has the words, and is made up of its repeated runs of just so many lines
+    lengths = range(line_dedup.MIN_LINES, max(line_dedup.MIN_LINES, line_dedup.MIN_RUN_WORDS) + 1)
+    runs = "\n    ".join(f"UNION ALL SELECT doc_id, pos, {n}, name FROM (SELECT doc_id, pos, string_agg(t, chr(10)) OVER w AS name, count(*) OVER w AS many, sum(words) OVER w AS words FROM full_lines WINDOW w AS (PARTITION BY doc_id ORDER BY pos ROWS BETWEEN CURRENT ROW AND {n - 1} FOLLOWING)) WHERE many = {n} AND words >= {line_dedup.MIN_RUN_WORDS}" for n in lengths)
     rules = ", ".join(f"('{t.partition('/')[0]}', '/{t.partition('/')[2]}', '{t}', '{v}')" for v, t in URL_RULES)
     return {
         "op1_line_dedup": f"""
@@ -83,10 +86,9 @@ raw AS (SELECT doc_id, unnest(parts) AS line, generate_subscripts(parts, 1) AS r
 lines AS (SELECT doc_id, line, raw_pos, trim(line, {space}) AS t FROM raw),
 full_lines AS (SELECT *, length(t) - length(replace(t, ' ', '')) + 1 AS words,
     row_number() OVER (PARTITION BY doc_id ORDER BY raw_pos) - 1 AS pos FROM lines WHERE t <> ''),
-next AS (SELECT *, lead(t) OVER w AS t2, lead(words) OVER w AS words2 FROM full_lines WINDOW w AS (PARTITION BY doc_id ORDER BY pos)),
 windows AS (
-    SELECT doc_id, pos, {line_dedup.MIN_LINES} AS n, t || chr(10) || t2 AS name FROM next WHERE t2 IS NOT NULL AND words + words2 >= {line_dedup.MIN_RUN_WORDS}
-    UNION ALL SELECT doc_id, pos, 1, t FROM next WHERE words >= {line_dedup.LONG_LINE_WORDS}),
+    SELECT doc_id, pos, 1 AS n, t AS name FROM full_lines WHERE words >= {line_dedup.LONG_LINE_WORDS}
+    {runs}),
 ranked AS (SELECT *, row_number() OVER (PARTITION BY n, name ORDER BY doc_id, pos) AS copy FROM windows),
 gone AS (SELECT DISTINCT doc_id, pos + unnest(range(n)) AS pos FROM ranked WHERE copy > 1),
 marked AS (SELECT l.doc_id, l.line, l.raw_pos, f.pos, g.pos IS NOT NULL AS removed FROM lines l

@@ -31,56 +31,85 @@ def words(rng, n, vocabulary=400):
 # 1
 
 
-def brute_lines(rows):
-    """Windows in order of (doc_id, line); all but the first copy of a name are deleted."""
-    seen, gone = set(), {}
-    for doc, text in sorted((d, t) for d, t in rows if t is not None):
-        lines = [x.strip(" \t\r\x0b\x0c") for x in text.split("\n")]
-        full = [x for x in lines if x]
-        for i, line in enumerate(full):
-            n = [line.count(" ") + 1 for line in full]
-            if n[i] >= line_dedup.LONG_LINE_WORDS:
-                gone.setdefault(doc, set()).update({i} if (1, line) in seen else ())
-                seen.add((1, line))
-            if i + 1 < len(full) and n[i] + n[i + 1] >= line_dedup.MIN_RUN_WORDS:
-                name = (2, line, full[i + 1])
-                gone.setdefault(doc, set()).update({i, i + 1} if name in seen else ())
-                seen.add(name)
+def brute_lines(rows, min_lines=line_dedup.MIN_LINES):
+    """For each (doc_id, text): lines, lines deleted, text left; each suffix against all suffixes before it."""
+    full = {i: [x.strip(" \t\r\x0b\x0c") for x in (t or "").split("\n") if x.strip(" \t\r\x0b\x0c")] for i, t in rows}
+    places = [(i, k) for i in sorted(full, key=lambda i: (i is not None, i or 0)) for k in range(len(full[i]))]
+    gone = {i: set() for i in full}
+    for n, (i, k) in enumerate(places):
+        longest = 0
+        for j, m in places[:n]:
+            same = 0
+            while k + same < len(full[i]) and m + same < len(full[j]) and full[i][k + same] == full[j][m + same]:
+                same += 1
+            longest = max(longest, same)
+        size = [x.count(" ") + 1 for x in full[i]]
+        if longest >= min_lines and sum(size[k : k + longest]) >= line_dedup.MIN_RUN_WORDS:
+            gone[i] |= set(range(k, k + longest))
+        gone[i] |= {p for p in range(k, k + longest) if size[p] >= line_dedup.LONG_LINE_WORDS}
     out = {}
-    for doc, text in rows:
-        if text is None:
-            out[doc] = (0, 0, None)
-            continue
-        kept, k, n = [], 0, 0
-        for x in text.split("\n"):
-            if x.strip(" \t\r\x0b\x0c"):
-                if k not in gone.get(doc, ()):
-                    kept.append(x)
-                k += 1
-            else:
+    for i, text in rows:
+        kept, k = [], 0
+        for x in (text or "").split("\n"):
+            blank = not x.strip(" \t\r\x0b\x0c")
+            if blank or k not in gone[i]:
                 kept.append(x)
-        n = k
-        out[doc] = (n, len(gone.get(doc, ())), "\n".join(kept))
+            k += not blank
+        out[i] = (len(full[i]), len(gone[i]), None if text is None else "\n".join(kept))
     return out
 
 
+def passages(rng, n):
+    """Texts of lines of all lengths that share runs, and runs with a line more or less."""
+    pool = [words(rng, rng.choice([1, 2, 3, 4, 9, 60])) for _ in range(14)]
+    texts = []
+    for _ in range(n):
+        lines = []
+        while len(lines) < rng.randrange(0, 25):
+            if texts and rng.random() < 0.35:
+                old = rng.choice(texts).split("\n")
+                a = rng.randrange(len(old))
+                lines += old[a : a + rng.randrange(1, 12)]
+            else:
+                lines.append(rng.choice([*pool, "", " ", words(rng, 3)]))
+        texts.append("\n".join(lines))
+    return texts
+
+
 def test_line_dedup(spark):
     rng = random.Random(1)
-    pool = [words(rng, rng.choice([1, 4, 9, 60])) for _ in range(12)]
-    texts = ["\n".join(rng.choice([*pool, "", " "]) for _ in range(rng.randrange(0, 9))) for _ in range(40)] + [None, "", "x"]
-    rows = list(enumerate(texts))
+    texts = passages(rng, 40)
+    texts += [None, "", "x", texts[3], texts[5], "a b c\n" * 20]
     got = {r.doc_id: (r.n_lines, r.n_removed, r.text) for r in line_dedup.without_repeated_runs(docs(spark, texts)).collect()}
-    assert got == brute_lines(rows)
+    assert got == brute_lines(list(enumerate(texts)))
+
+
+def test_line_dedup_cases(spark):
     twice = line_dedup.without_repeated_runs(docs(spark, ["a b c d e\nf g h i j"] * 2, [7, 7])).collect()
     assert [r.n_removed for r in twice] == [0, 0]
-    assert line_dedup.without_repeated_runs(docs(spark, texts).limit(0)).count() == 0
+    assert line_dedup.without_repeated_runs(docs(spark, ["a"]).limit(0)).count() == 0
     null_id = line_dedup.without_repeated_runs(docs(spark, ["a b c d e\nf g h i j"] * 2, [None, 1])).collect()
     assert {r.doc_id: r.n_removed for r in null_id} == {None: 0, 1: 2}
+    clash = docs(spark, ["a b c d e\nf g h i j\nx", "y\na b c d e\nf g h i j"])
+    for k, name in enumerate(("v", "d_id", "keep", "gone", "a", "b", "row", "base", "pos", "n_removed")):
+        clash = clash.withColumn(name, clash["doc_id"] + k)
+    rows = sorted(line_dedup.without_repeated_runs(clash).collect(), key=lambda r: r.doc_id)
+    assert [(r.text, r.n_removed, r.v, r.d_id, r.keep, r.base) for r in rows] == [("a b c d e\nf g h i j\nx", 0, 0, 1, 2, 7), ("y", 2, 1, 2, 3, 8)]
+
+
+def test_repeated_runs_of_short_lines_go_as_a_whole(spark):
+    short = "\n".join(f"p{i} q r" for i in range(5))
+    got = line_dedup.without_repeated_runs(docs(spark, [short, "own\n" + short + "\nend", "p0 q r\np1 q r"])).collect()
+    assert {r.doc_id: (r.n_removed, r.text) for r in got} == {0: (0, short), 1: (5, "own\nend"), 2: (0, "p0 q r\np1 q r")}
+    runs = line_dedup.repeated_runs(docs(spark, [short, "own\n" + short + "\nend", "p0 q r\np1 q r"])).collect()
+    assert sorted(tuple(r) for r in runs) == [(1, 1, 5, 0, 0), (2, 0, 2, 0, 0)]
 
 
 def test_longer_runs(spark):
     base = "\n".join(f"line {i} of some words" for i in range(5))
-    got = line_dedup.without_repeated_runs(docs(spark, [base, "own line\n" + base, "line 0 of some words\nline 1 of some words"]), min_lines=3).collect()
+    rows = [base, "own line\n" + base, "line 0 of some words\nline 1 of some words"]
+    got = line_dedup.without_repeated_runs(docs(spark, rows), min_lines=3).collect()
+    assert {r.doc_id: (r.n_lines, r.n_removed, r.text) for r in got} == brute_lines(list(enumerate(rows)), 3)
     assert {r.doc_id: r.n_removed for r in got} == {0: 0, 1: 5, 2: 0}
 
 
