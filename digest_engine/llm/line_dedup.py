@@ -69,10 +69,14 @@ def placed(texts: DataFrame) -> DataFrame:
     return parts.withColumn("inside", inside).join(F.broadcast(starts), "part").select("a", "b", (F.col("start") + F.col("inside")).alias("base"))
 
 
+def _shared(rows: DataFrame, by: list[str], name: str) -> DataFrame:
+    """What more than one row has in by, with the least of their positions."""
+    return rows.groupBy(*by).agg(F.min("pos").alias(name), F.count("*").alias("copies")).where("copies > 1").drop("copies")
+
+
 def _named(rows: DataFrame, by: list[str], name: str) -> DataFrame:
-    """The rows that share what they have in by with other rows, with the least of their positions."""
-    groups = rows.groupBy(*by).agg(F.min("pos").alias(name), F.count("*").alias("copies")).where("copies > 1").drop("copies")
-    return rows.join(groups, by)
+    """The rows that share what they have in by with other rows, named."""
+    return rows.join(_shared(rows, by, name), by)
 
 
 def doubled(lines: DataFrame) -> list[DataFrame]:
@@ -98,11 +102,13 @@ def longest_earlier(levels: list[DataFrame]) -> DataFrame:
     runs = at_level(len(levels) - 1)
     for j in range(len(levels) - 2, -1, -1):
         more = levels[j].select(F.col("pos").alias("next"), F.col("name").alias("name2"))
-        tried = runs.join(more, runs["pos"] + runs["n"] == more["next"]).drop("next")
-        longer = stored(_named(tried, ["n", "name", "name2"], "whole").select("base", "pos", "n", F.col("whole").alias("name")), "line_longer")
-        stay = runs.join(longer.where("name < pos").select("pos", "n"), ["pos", "n"], "left_anti").select("base", "pos", "n", "name")
+        tried = runs.join(more, runs["pos"] + runs["n"] == more["next"], "left").drop("next")
+        by = ["n", "name", "name2"]
+        found = tried.join(_shared(tried.where("name2 IS NOT NULL"), by, "whole"), by, "left")
+        same, longer = F.struct("n", "name"), F.struct((F.col("n") + (1 << j)).alias("n"), F.col("whole").alias("name"))
+        goes_on = F.when(F.col("whole").isNull(), F.array(same)).when(F.col("whole") < F.col("pos"), F.array(longer)).otherwise(F.array(same, longer))
         begin = at_level(j).join(levels[j + 1].where("name < pos").select("pos"), "pos", "left_anti").select("base", "pos", "n", "name")
-        runs = stored(longer.select("base", "pos", (F.col("n") + (1 << j)).alias("n"), "name").unionByName(stay).unionByName(begin), "line_longest")
+        runs = stored(found.select("base", "pos", F.inline(goes_on)).unionByName(begin), "line_longest")
     return runs.where("name < pos")
 
 

@@ -42,7 +42,8 @@ class Definition:
     def tainted(self, g: GrownGraph, relation: str, alias: str, seen: tuple[str, ...] = ()) -> str:
         """The row holds a NOT term or joins, along a path through further relations, a row that does."""
         tests = [self.holds(alias, relation, t) for t in g.negative]
-        for e in sorted({x for e in g.edges for x in (e, e.reversed())}):
+        same = [h for h in self.schema.graphs if h.conjunct == g.conjunct]
+        for e in sorted({x for h in same for e in h.edges for x in (e, e.reversed())}):
             if e.src == relation and e.dst not in seen and e.dst != relation:
                 inner = f"{alias}_{e.dst}"
                 tests.append(f"EXISTS (SELECT 1 FROM {e.dst} {inner} WHERE {self.on(e, alias, inner)} AND ({self.tainted(g, e.dst, inner, (*seen, relation))}))")

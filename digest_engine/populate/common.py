@@ -63,7 +63,7 @@ class Context:
     and_mode: str = "joint"
     negation: str = "closure"
     marks: Marks = field(init=False)
-    _taint: dict[int, dict[str, DataFrame]] = field(default_factory=dict)
+    _taint: dict[tuple, dict[str, DataFrame]] = field(default_factory=dict)
 
     def __post_init__(self) -> None:
         self.marks = Marks(1 + max((g.sid for g in self.schema.graphs), default=0))
@@ -71,12 +71,17 @@ class Context:
     def slim(self, relation: str) -> DataFrame:
         return self.catalog.slim(relation, self.constraints.row_filters.get(relation))
 
+    def taint_key(self, g: GrownGraph) -> tuple:
+        """Graphs with one key lose the same rows."""
+        return (g.sid,) if self.negation == "seed" else g.conjunct
+
     def taint(self, g: GrownGraph) -> dict[str, DataFrame]:
-        if g.sid not in self._taint:
+        key = self.taint_key(g)
+        if key not in self._taint:
             from digest_engine.populate.taint import tainted
 
-            self._taint[g.sid] = tainted(self, g)
-        return self._taint[g.sid]
+            self._taint[key] = tainted(self, g)
+        return self._taint[key]
 
     def rows(self, g: GrownGraph, relation: str) -> DataFrame:
         """rid and join columns of the rows a graph may use: all but the tainted."""

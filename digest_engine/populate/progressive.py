@@ -44,4 +44,7 @@ def populate_progressive(ctx: Context, share_joins: bool = True) -> Digest:
 
 def _same_rows(ctx: Context, graphs, relation: str, sids: set[int]) -> list[set[int]]:
     clean = {s for s in sids if relation not in ctx.taint(graphs[s])}
-    return ([clean] if clean else []) + [{s} for s in sorted(sids - clean)]
+    rest: dict[tuple, set[int]] = {}
+    for s in sorted(sids - clean):
+        rest.setdefault(ctx.taint_key(graphs[s]), set()).add(s)
+    return ([clean] if clean else []) + list(rest.values())

@@ -1,4 +1,4 @@
-"""Rows that NOT terms reach: along paths of the grown graph that visit each relation at most once."""
+"""Rows that NOT terms reach: along paths of the answer's schema that visit each relation at most once."""
 
 from __future__ import annotations
 
@@ -8,20 +8,22 @@ from pyspark.sql import DataFrame
 
 from digest_engine.graph import JoinEdge
 from digest_engine.populate.common import Context, across
+from digest_engine.storage import cut
 from digest_engine.schema.expand import GrownGraph
 
 
-def spread(ctx: Context, edges: list[JoinEdge], starts: dict[str, DataFrame], rows: Callable[[str], DataFrame]) -> dict[str, DataFrame]:
+def spread(ctx: Context, edges: list[JoinEdge], starts: dict[str, DataFrame], rows: Callable[[str], DataFrame], keep: Callable[[DataFrame], DataFrame] = lambda df: df) -> dict[str, DataFrame]:
     """rid of all rows that the starting rows reach, by relation. A row-level join has no direction; paths with a
-    common beginning share its semi-joins."""
+    common beginning share its semi-joins. keep is applied to each step that others build on."""
     links = {(e.src, e.dst, e.src_cols, e.dst_cols): e for x in edges for e in (x, x.reversed())}
     found: dict[str, list[DataFrame]] = {}
 
     def walk(relation: str, df: DataFrame, seen: frozenset[str]) -> None:
+        steps = [e for e in sorted(links.values()) if e.src == relation and e.dst not in seen]
+        df = keep(df) if steps else df
         found.setdefault(relation, []).append(df.select("rid"))
-        for e in sorted(links.values()):
-            if e.src == relation and e.dst not in seen:
-                walk(e.dst, across(ctx, rows(e.dst), e, df), seen | {e.dst})
+        for e in steps:
+            walk(e.dst, across(ctx, rows(e.dst), e, df), seen | {e.dst})
 
     for r in sorted(starts):
         walk(r, starts[r], frozenset([r]))
@@ -34,13 +36,22 @@ def spread(ctx: Context, edges: list[JoinEdge], starts: dict[str, DataFrame], ro
     return out
 
 
+def scope_of(ctx: Context, g: GrownGraph) -> tuple[list[JoinEdge], list[str]]:
+    """The edges and relations along which a graph's NOT terms act: those of all graphs of its conjunct, as a row may
+    be reached over one graph and be shown by another; in seed mode only the seed tree's."""
+    if ctx.negation == "seed":
+        return list(g.tree.edges), list(g.tree.relations)
+    same = [h for h in ctx.schema.graphs if h.conjunct == g.conjunct]
+    return sorted({e for h in same for e in h.edges}), list(dict.fromkeys(r for h in same for r in h.relations))
+
+
 def tainted(ctx: Context, g: GrownGraph) -> dict[str, DataFrame]:
-    """For each relation of a graph the rows (rid) that hold a NOT term or join one transitively."""
-    edges = g.edges if ctx.negation == "closure" else list(g.tree.edges)
-    relations = g.relations if ctx.negation == "closure" else list(g.tree.relations)
+    """For each relation the rows (rid) that hold a NOT term or join one transitively; stored, as every join of the
+    population asks for them."""
+    edges, relations = scope_of(ctx, g)
     out: dict[str, DataFrame] = {}
     for t in g.negative:
         starts = {r: ctx.index.seed_rows(r, [t], ctx.hits) for r in relations if (t, r) in ctx.hits}
-        for r, df in spread(ctx, edges, starts, ctx.slim).items():
+        for r, df in spread(ctx, edges, starts, ctx.slim, cut).items():
             out[r] = df if r not in out else out[r].unionByName(df).distinct()
-    return out
+    return {r: cut(df) for r, df in out.items()}

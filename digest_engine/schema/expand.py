@@ -25,6 +25,10 @@ class GrownGraph:
     negative: tuple[Term, ...] = ()
     holders: dict[Term, frozenset[str]] = field(default_factory=dict)
 
+    @property
+    def conjunct(self) -> tuple[tuple[Term, ...], tuple[Term, ...]]:
+        return self.positive, self.negative
+
     @property
     def relations(self) -> list[str]:
         return list(dict.fromkeys((*self.tree.relations, *(e.dst for e in self.grown))))
