@@ -180,9 +180,8 @@ def _compare(rule: Linking):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found_a, found_b = [], []
-            for nodes, sigs, split in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                node = np.array(nodes, dtype=np.int64)
-                sig = np.array(sigs, dtype=np.int64).view(np.uint64)
+            for node, sig, split in _arrays(batch):
+                sig = np.ascontiguousarray(sig).view(np.uint64)
                 left, right = (slice(0, split), slice(split, None)) if split else (slice(None), slice(None))
                 tally = 0
                 for i in rule.index:
@@ -241,7 +240,9 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, bits: int = 2) -> DataFra
 SHINGLE, NEAR = 5, 4
 #: The commonest shingles of a sample of the text go last in the order of shingles; which they are affects only the cost.
 SAMPLE_BYTES, COMMON, SKETCH = 32 << 20, 200_000, 8
-SETS = "doc_id long, e long, size int, sketch array<long>, keys array<long>, shingles binary"
+SETS = "doc_id long, e long, size int, sketch array<long>, keys array<long>"
+#: Ids of documents to compare are broadcast up to this many; beyond it they are joined by a shuffle.
+SMALL_IDS = 1_000_000
 
 
 def shingle_sets(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
@@ -281,6 +282,7 @@ def common_shingles(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
         for batch in batches:
             for a, b in _slices(batch.column(0), 4 << 20):
                 x, n = np.unique(shingle_sets(batch.column(0).slice(a, b - a).to_pylist())[0], return_counts=True)
+                x, n = x[n > 1], n[n > 1]
                 yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)), pa.array(n.astype(np.int64))], names=["h", "n"])
 
     found = sample.select("text").mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where("n > 2").orderBy(F.desc("n"), "h").limit(COMMON).toArrow()
@@ -290,7 +292,7 @@ def common_shingles(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
 
 
 def described(docs: DataFrame) -> DataFrame:
-    """Every row's doc_id, its set of shingles, the set's hash e, size, parity sketch and keys.
+    """Every row's doc_id, the hash e of its set of shingles, the set's size, parity sketch and keys.
 
     In one order of all shingles, two sets of similarity NEAR / (NEAR + 1) share one of their first
     size - ceil(size * NEAR / (NEAR + 1)) + 1: these are the keys. A bit of the sketch is the parity of the number of
@@ -320,18 +322,44 @@ def described(docs: DataFrame) -> DataFrame:
                 keys = x[np.repeat(ends - size - (np.cumsum(first) - first), first) + np.arange(first.sum())]
                 lists = lambda v, n: pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum(n)]).astype(np.int32), pa.array(v.view(np.int64)))
                 e = np.array([h(s, 42) for s in sets], np.uint64).view(np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(e), pa.array(size.astype(np.int32)), lists(sketch, np.full(len(size), SKETCH)), lists(keys, first), pa.array(sets, pa.binary())], names=["doc_id", "e", "size", "sketch", "keys", "shingles"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(e), pa.array(size.astype(np.int32)), lists(sketch, np.full(len(size), SKETCH)), lists(keys, first)], names=["doc_id", "e", "size", "sketch", "keys"])
 
     return stored(docs.mapInArrow(run, SETS), "shingle_sets")
 
 
+def sets_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """e, shingles: the sets of the documents with these ids (doc_id), made from their texts again, so that only
+    documents that have a candidate ever store or send their sets."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from xxhash import xxh64_intdigest as h
+
+        for batch in batches:
+            for a, b in _slices(batch.column(0), 4 << 20):
+                x, size = shingle_sets(batch.column(0).slice(a, b - a).to_pylist())
+                sets = [x[e - n : e].tobytes() for e, n in zip(np.cumsum(size).tolist(), size.tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(np.array([h(s, 42) for s in sets], np.uint64).view(np.int64)), pa.array(sets, pa.binary())], names=["e", "shingles"])
+
+    ids = cut(ids.select(F.col("doc_id").alias("wanted")).distinct())
+    if ids.count() <= SMALL_IDS:
+        ids = F.broadcast(ids)
+    texts = docs.join(ids, docs["doc_id"].cast("long") == ids["wanted"], "left_semi").select(F.col("text").cast("string").alias("text"))
+    return texts.mapInArrow(run, "e long, shingles binary").dropDuplicates(["e"])
+
+
+def _arrays(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray, int | None]]:
+    """Rows (nodes, sigs, split) as arrays, one at a time."""
+    for nodes, sigs, split in zip(*batch.columns, strict=True):
+        node = nodes.values.to_numpy(zero_copy_only=False)
+        yield node, sigs.values.flatten().to_numpy(zero_copy_only=False).reshape(len(node), -1), split.as_py()
+
+
 def _may_be_near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows (nodes, sigs, split) as in _compare, with sigs (component, size, sketch): all pairs of two components whose
     sizes and sketches do not rule the similarity out."""
     for batch in batches:
-        found_a, found_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
-        for nodes, sigs, split in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            node, sig = np.array(nodes, dtype=np.int64), np.array(sigs, dtype=np.int64)
+        found_a, found_b, held = [], [], 0
+        for node, sig, split in _arrays(batch):
             left, right = (slice(0, split), slice(split, None)) if split else (slice(None), slice(None))
             x, y = sig[left, 1][:, None], sig[right, 1][None, :]
             near = (sig[left, 0][:, None] != sig[right, 0][None, :]) & (np.maximum(x, y) * NEAR <= np.minimum(x, y) * (NEAR + 1))
@@ -340,7 +368,12 @@ def _may_be_near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             a, b = np.nonzero(near if split else np.triu(near, 1))
             found_a.append(node[a])
             found_b.append(node[b + (split or 0)])
-        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], names=["a", "b"])
+            held += len(a)
+            if held >= 1 << 18:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], names=["a", "b"])
+                found_a, found_b, held = [], [], 0
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], names=["a", "b"])
 
 
 def _similar(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -363,10 +396,11 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
     """
     rows = described(docs)
     entries = rows.where("doc_id IS NOT NULL").dropDuplicates(["e"])
-    sets, small = entries.select("e", "shingles"), entries.select("e", "size", "sketch")
+    small, owner = entries.select("e", "size", "sketch"), entries.groupBy("e").agg(F.min("doc_id").alias("doc_id"))
     posted = entries.select("e", F.explode("keys").alias("key"))
-    lists = posted.groupBy("key").agg(F.count("*").alias("n"), F.min(F.struct(F.xxhash64("e"), "e"))["e"].alias("center")).where("n > 1")
-    held = cut(posted.join(lists, "key"))
+    # e is a hash, so the least one of a list is any member, and the same in lists that share members
+    lists = posted.groupBy("key").agg(F.count("*").alias("n"), F.min("e").alias("center")).where("n > 1")
+    held = stored(posted.join(lists, "key"), "shared_keys")
     differ = sum((F.bit_count(F.col("a_sketch")[i].bitwiseXOR(F.col("b_sketch")[i])) for i in range(SKETCH)), F.lit(0))
     alike = (F.greatest("a_size", "b_size") * NEAR <= F.least("a_size", "b_size") * (NEAR + 1)) & (differ * (2 * NEAR + 1) <= F.col("a_size") + F.col("b_size"))
 
@@ -374,15 +408,17 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
         pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         for k in ("a", "b"):
             pairs = pairs.join(small.toDF(k, f"{k}_size", f"{k}_sketch"), k)
-        pairs = pairs.where(alike).select("a", "b")
+        pairs = cut(pairs.where(alike).select("a", "b"))
+        nodes = pairs.select(F.explode(F.array("a", "b")).alias("e")).distinct()
+        sets = stored(sets_of(docs, owner.join(nodes, "e")), "candidate_sets")
         both = pairs.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b")
         return cut(both.select("a", "b", "x", "y").mapInArrow(_similar, "a long, b long"))
 
     star = near(held.where("e <> center").select(F.col("e").alias("a"), F.col("center").alias("b")))
     joined = cut(components(star)).withColumnRenamed("node", "e")
-    of = cut(held.where("n > 2").join(joined, "e", "left").select("e", "key", F.coalesce("component", "e").alias("component")))
+    of = stored(held.where("n > 2").join(joined, "e", "left").select("e", "key", F.coalesce("component", "e").alias("component")), "open_keys")
     open_lists = of.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
-    left = cut(of.join(open_lists, "key"))
+    left = stored(of.join(open_lists, "key"), "open_lists")
     sigs = left.select("e", "component").distinct().join(small, "e").select(F.col("e").alias("node"), F.concat(F.array("component", F.col("size").cast("long")), "sketch").alias("sig"))
     rest = near(meet(left.select(F.col("e").alias("node"), "key"), sigs, _may_be_near, chunk))
     joined = components(star.unionByName(rest)).withColumnRenamed("node", "e")
