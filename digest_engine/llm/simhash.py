@@ -344,7 +344,7 @@ def sets_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
     if ids.count() <= SMALL_IDS:
         ids = F.broadcast(ids)
     texts = docs.join(ids, docs["doc_id"].cast("long") == ids["wanted"], "left_semi").select(F.col("text").cast("string").alias("text"))
-    return texts.mapInArrow(run, "e long, shingles binary").dropDuplicates(["e"])
+    return stored(texts.mapInArrow(run, "e long, shingles binary"), "candidate_sets").dropDuplicates(["e"])
 
 
 def _arrays(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray, int | None]]:
@@ -410,7 +410,7 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
             pairs = pairs.join(small.toDF(k, f"{k}_size", f"{k}_sketch"), k)
         pairs = cut(pairs.where(alike).select("a", "b"))
         nodes = pairs.select(F.explode(F.array("a", "b")).alias("e")).distinct()
-        sets = stored(sets_of(docs, owner.join(nodes, "e")), "candidate_sets")
+        sets = sets_of(docs, owner.join(nodes, "e"))
         both = pairs.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b")
         return cut(both.select("a", "b", "x", "y").mapInArrow(_similar, "a long, b long"))
 
