@@ -20,8 +20,8 @@ Perplexity is e to the mean negative log likelihood of a word. A document is rej
 language's held-out trusted documents (every HELD_OUT-th by hash, kept from training); languages with fewer than
 LEAST of them use the quantile of all. Trusted: labelled quality 1 and not toxic.
 
-Defined cases: null or empty text is one end mark, scored like any; null languages form one group; repeated rows are
-scored each, and repeated labels count once, a document with contradicting or null quality labels is not trusted; without trusted
+Defined cases: null or empty text is one end mark, scored like any; null languages form one group; rows of one
+doc_id get one score, the worst of them, and those with none stay in a filter; repeated labels count once, a document with contradicting or null quality labels is not trusted; without trusted
 documents every score is null and nothing is rejected; an empty table gives no rows; other columns are ignored.
 """
 
@@ -518,6 +518,6 @@ def judged(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, shard
 
 
 def without_rejected(docs: DataFrame, labels: DataFrame, **how) -> DataFrame:
-    """The documents that the classifier keeps."""
-    bad = judged(docs, labels, **how).where("rejected").select("doc_id")
-    return docs.join(bad, docs["doc_id"].cast("long").eqNullSafe(bad["doc_id"]), "left_anti").select(*docs.columns)
+    """The documents that the classifier keeps; rows with a null doc_id, which it cannot tell apart, stay."""
+    bad = judged(docs, labels, **how).where("rejected AND doc_id IS NOT NULL").select("doc_id")
+    return docs.join(bad, docs["doc_id"].cast("long") == bad["doc_id"], "left_anti").select(*docs.columns)

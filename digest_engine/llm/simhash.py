@@ -26,7 +26,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from digest_engine.llm.common import cut, stored
@@ -240,7 +240,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, bits: int = 2) -> DataFra
 SHINGLE, NEAR = 5, 4
 #: The commonest shingles of a sample of the text go last in the order of shingles; which they are affects only the cost.
 SAMPLE_BYTES, COMMON, SKETCH = 32 << 20, 200_000, 8
-SETS = "doc_id long, e long, size int, sketch array<long>, keys array<long>"
+SETS = "doc_id long, e long, size int, sketch array<long>, wide binary, keys array<long>"
 #: Ids of documents to compare are broadcast up to this many; beyond it they are joined by a shuffle.
 SMALL_IDS = 1_000_000
 
@@ -291,12 +291,26 @@ def common_shingles(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return h[order], order + 1
 
 
+def wide_sketches(x: np.ndarray, size: np.ndarray) -> list[bytes | None]:
+    """For each set of more shingles than a quarter of the bits of its sketch a parity sketch of two to four bits a
+    shingle, else nothing. The number of bits is a power of two: halves put on each other are the next smaller sketch."""
+    big = size > 64 * SKETCH // 4
+    bits = np.array([1 << int(2 * n - 1).bit_length() if b else 0 for n, b in zip(size.tolist(), big.tolist(), strict=True)], np.int64)
+    start = np.cumsum(bits) - bits
+    doc = np.repeat(np.arange(len(size)), size)
+    of = big[doc]
+    at = start[doc[of]] + (x[of] & (bits[doc[of]] - 1).astype(np.uint64)).astype(np.int64)
+    packed = np.packbits((np.bincount(at, minlength=int(bits.sum())) & 1).astype(np.uint8)).tobytes()
+    return [packed[a // 8 : (a + n) // 8] if n else None for a, n in zip(start.tolist(), bits.tolist(), strict=True)]
+
+
 def described(docs: DataFrame) -> DataFrame:
-    """Every row's doc_id, the hash e of its set of shingles, the set's size, parity sketch and keys.
+    """Every row's doc_id, the hash e of its set of shingles, the set's size, parity sketches and keys.
 
     In one order of all shingles, two sets of similarity NEAR / (NEAR + 1) share one of their first
     size - ceil(size * NEAR / (NEAR + 1)) + 1: these are the keys. A bit of the sketch is the parity of the number of
-    shingles that fall on it, so sketches differ in at most as many bits as the sets differ in shingles.
+    shingles that fall on it, so sketches differ in at most as many bits as the sets differ in shingles. Sets that would
+    fill the short sketch have one that grows with them as well.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     common = docs.sparkSession.sparkContext.broadcast(common_shingles(docs))
@@ -313,6 +327,7 @@ def described(docs: DataFrame) -> DataFrame:
                 doc = np.repeat(np.arange(len(size)), size)
                 bits = np.bincount(doc * (64 * SKETCH) + (x & np.uint64(64 * SKETCH - 1)).astype(np.int64), minlength=len(size) * 64 * SKETCH)
                 sketch = np.packbits((bits & 1).astype(np.uint8)).view(np.int64)
+                wide = wide_sketches(x, size)
                 rank = np.zeros(len(x), np.int64)
                 if len(often):
                     at = np.minimum(np.searchsorted(often, x), len(often) - 1)
@@ -322,7 +337,7 @@ def described(docs: DataFrame) -> DataFrame:
                 keys = x[np.repeat(ends - size - (np.cumsum(first) - first), first) + np.arange(first.sum())]
                 lists = lambda v, n: pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum(n)]).astype(np.int32), pa.array(v.view(np.int64)))
                 e = np.array([h(s, 42) for s in sets], np.uint64).view(np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(e), pa.array(size.astype(np.int32)), lists(sketch, np.full(len(size), SKETCH)), lists(keys, first)], names=["doc_id", "e", "size", "sketch", "keys"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(e), pa.array(size.astype(np.int32)), lists(sketch, np.full(len(size), SKETCH)), pa.array(wide, pa.binary()), lists(keys, first)], names=["doc_id", "e", "size", "sketch", "wide", "keys"])
 
     return stored(docs.mapInArrow(run, SETS), "shingle_sets")
 
@@ -376,6 +391,22 @@ def _may_be_near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], names=["a", "b"])
 
 
+def _sketches_near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The rows (a, b, sizes, x, y) that the wide sketches x and y do not rule out; a set without one is small."""
+    for batch in batches:
+        a, b, sizes, x, y = batch.columns
+        near = []
+        for n, s, t in zip(sizes.to_pylist(), x, y, strict=True):
+            if s.is_valid and t.is_valid:
+                s, t = np.frombuffer(s.as_buffer(), np.uint64), np.frombuffer(t.as_buffer(), np.uint64)
+                least = min(len(s), len(t))
+                differ = np.bitwise_count(np.bitwise_xor.reduce(s.reshape(-1, least), axis=0) ^ np.bitwise_xor.reduce(t.reshape(-1, least), axis=0)).sum(dtype=np.int64)
+                near.append(int(differ) * (2 * NEAR + 1) <= n)
+            else:
+                near.append(True)
+        yield pa.RecordBatch.from_arrays([a, b], names=["a", "b"]).filter(pa.array(near, pa.bool_()))
+
+
 def _similar(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The rows (a, b, x, y) whose sets x and y are near."""
     for batch in batches:
@@ -396,6 +427,7 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
     """
     rows = described(docs)
     entries = rows.where("doc_id IS NOT NULL").dropDuplicates(["e"])
+    wide = entries.where("wide IS NOT NULL").select("e", "wide")
     small, owner = entries.select("e", "size", "sketch"), entries.groupBy("e").agg(F.min("doc_id").alias("doc_id"))
     posted = entries.select("e", F.explode("keys").alias("key"))
     # e is a hash, so the least one of a list is any member, and the same in lists that share members
@@ -408,7 +440,10 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
         pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         for k in ("a", "b"):
             pairs = pairs.join(small.toDF(k, f"{k}_size", f"{k}_sketch"), k)
-        pairs = cut(pairs.where(alike).select("a", "b"))
+        pairs = pairs.where(alike).select("a", "b", (F.col("a_size") + F.col("b_size")).cast("long").alias("sizes"))
+        for k, x in (("a", "x"), ("b", "y")):
+            pairs = pairs.join(wide.toDF(k, x), k, "left")
+        pairs = cut(pairs.select("a", "b", "sizes", "x", "y").mapInArrow(_sketches_near, "a long, b long"))
         nodes = pairs.select(F.explode(F.array("a", "b")).alias("e")).distinct()
         sets = sets_of(docs, owner.join(nodes, "e"))
         both = pairs.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b")
@@ -428,7 +463,14 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
-    """The documents with the smallest doc_id of each group of near-duplicates; rows with a null doc_id stay."""
+    """The documents with the smallest doc_id of each group of near-duplicates, of rows with one doc_id and one text the
+    first; rows with a null doc_id stay."""
     others = near_documents(docs).where("doc_id <> component_id").select("doc_id").distinct()
-    kept = docs.join(others, "doc_id", "left_anti")
-    return kept
+    kept = docs.join(others, "doc_id", "left_anti").select(*docs.columns)
+    # rows of one doc_id are rare: only theirs are put in order
+    again = cut(docs.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id"))
+    if again.isEmpty():
+        return kept
+    same = Window.partitionBy("row.doc_id", F.xxhash64("row.text"), F.xxhash64("row.text", F.lit(1))).orderBy(F.monotonically_increasing_id())
+    rows = kept.join(again, "doc_id", "left_semi").select(F.struct(*docs.columns).alias("row")).withColumn("k", F.row_number().over(same))
+    return kept.join(again, "doc_id", "left_anti").unionByName(rows.where("k = 1").select("row.*")).select(*docs.columns)

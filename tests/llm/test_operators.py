@@ -192,6 +192,29 @@ def test_one_of_each_group_of_documents(spark):
     assert kept == set(range(12))
 
 
+def test_repeated_rows_leave_one(spark):
+    rng = random.Random(5)
+    a, b, c = (words(rng, 40, 10**6) for _ in range(3))
+    got = simhash.one_of_each_group(docs(spark, [a, a, b, c, c, None, None], [1, 1, 2, None, None, 4, 4])).collect()
+    assert sorted((r.doc_id or 0, r.text or "") for r in got) == sorted([(1, a), (2, b), (0, c), (0, c), (4, "")])
+
+
+def test_wide_sketches_never_differ_in_more_bits_than_the_sets():
+    rng = np.random.default_rng(6)
+    for _ in range(200):
+        x = np.unique(rng.integers(0, 1 << 63, rng.integers(129, 3000)).astype(np.uint64))
+        y = np.unique(np.concatenate([x[: rng.integers(1, len(x))], rng.integers(0, 1 << 63, rng.integers(0, 400)).astype(np.uint64)]))
+        s, t = simhash.wide_sketches(np.concatenate([x, y]), np.array([len(x), len(y)]))
+        if t is None:
+            assert len(y) <= 128
+            continue
+        s, t = np.frombuffer(s, np.uint64), np.frombuffer(t, np.uint64)
+        least = min(len(s), len(t))
+        assert len(x) * 2 <= len(s) * 64 < len(x) * 4
+        differ = np.bitwise_count(np.bitwise_xor.reduce(s.reshape(-1, least)) ^ np.bitwise_xor.reduce(t.reshape(-1, least))).sum()
+        assert differ <= len(np.setxor1d(x, y))
+
+
 def test_documents_with_changed_blocks_are_linked(spark):
     rng = random.Random(14)
 
