@@ -6,13 +6,13 @@ all items. Every passage (WINDOW words, half overlapping) of every text is a que
 are retrieved. Items longer than PIECE words are indexed in pieces, so that a passage can cover any of them. Windows
 whose rarer terms leave every item below the threshold, even if the frequent terms gave all they can, are passed over
 in bulk; the others run document-at-a-time WAND with block maxima. Found items are verified around the passage: word
-GRAM-grams must cover enough of the question and of the answer (the last line of an item of several lines).
+GRAM-grams must cover enough of the question and of the answer (the last line of an item of several lines). Of items of
+fewer than MIN_WORDS words all must be covered, and those of fewer than GRAM words must be a line of the text.
 
 The index is broadcast in groups of items of at most INDEX_BYTES of text each, one pass over the texts a group, so its
 size is bounded whatever the number of items.
 
-Defined cases: null or empty texts and items match nothing; items of fewer than MIN_WORDS words are left out, as
-overlap cannot tell them from chance; repeated items and rows are reported each once per doc_id and item_id; an empty
+Defined cases: null or empty texts and items match nothing; repeated items and rows are reported each once per doc_id and item_id; an empty
 table gives no rows; other columns are ignored.
 """
 
@@ -32,7 +32,9 @@ WINDOW, PIECE, BLOCK, GRAM, MIN_WORDS = 64, 48, 8, 5, 8
 THRESHOLD, OVERLAP = 0.3, 0.5
 INDEX_BYTES = 16 << 20
 #: The part of the threshold that frequent terms may give without being added up; it affects only the cost.
-SPARE = 0.1
+SPARE = 0.02
+#: Scores of windows and pieces that are added up at once.
+CELLS = 4 << 20
 K1, B = 1.2, 0.75
 #: ASCII letters in lower case; ASCII punctuation and control characters as spaces; other bytes unchanged.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 or 48 <= c <= 57 else 32 for c in range(256))
@@ -47,9 +49,12 @@ class Index:
 
     def __init__(self, items: list[tuple[int, str]], block: int = BLOCK):
         self.ids, self.words, self.parts = [], [], []
+        self.lines: dict[tuple, list[int]] = defaultdict(list)
         for item, text in sorted((i, t or "") for i, t in items if i is not None):
             words = terms_of(text)
-            if len(words) >= MIN_WORDS:
+            if 0 < len(words) < GRAM:
+                self.lines[tuple(words)].append(item)
+            elif words:
                 lines = [x for x in map(terms_of, text.split("\n")) if x]
                 answer = len(lines[-1]) if len(lines) > 1 and len(lines[-1]) >= GRAM and len(words) - len(lines[-1]) >= GRAM else 0
                 self.ids.append(item)
@@ -168,23 +173,43 @@ def promising(index: Index, ids: np.ndarray, doc: np.ndarray, at: np.ndarray, co
     words that have one, doc and at: where they stand, counts: windows of each document (half overlapping)."""
     step = window // 2
     rare = ~frequent[ids]
-    ids, doc, at = ids[rare], doc[rare], at[rare]
-    first = np.cumsum(counts) - counts
-    place = at // step
-    both = np.concatenate([place, place - 1])
-    ids, doc = np.tile(ids, 2), np.tile(doc, 2)
-    ok = (both >= 0) & (both < counts[doc])
-    pairs = np.unique((first[doc[ok]] + both[ok]) * len(index.term) + ids[ok])
-    where, term = pairs // len(index.term), pairs % len(index.term)
-    size = index.size[term]
-    take = np.repeat(index.start[term] - (np.cumsum(size) - size), size) + np.arange(size.sum())
-    keys, back = np.unique(np.repeat(where, size) * index.n + index.flat_items[take], return_inverse=True)
-    score = np.bincount(back, weights=index.flat_impacts[take])
-    return np.unique(keys[score >= threshold * (1 - SPARE) - 1e-9] // index.n)
+    kinds = len(index.term)
+    halves = counts + (counts > 0)
+    begin, first = np.cumsum(halves) - halves, np.cumsum(counts) - counts
+    # each term once a half; a window is two halves, less the terms that both hold
+    pairs = np.unique((begin[doc[rare]] + at[rare] // step) * kinds + ids[rare])
+    where, term = pairs // kinds, pairs % kinds
+    after = np.minimum(np.searchsorted(pairs, pairs + kinds), max(0, len(pairs) - 1))
+    twice = pairs[after] == pairs + kinds
+
+    def dense(chosen: np.ndarray, a: int, n: int) -> np.ndarray:
+        size = index.size[term[chosen]]
+        take = np.repeat(index.start[term[chosen]] - (np.cumsum(size) - size), size) + np.arange(size.sum())
+        cells = np.repeat(where[chosen] - a, size) * index.n + index.flat_items[take]
+        return np.bincount(cells, weights=index.flat_impacts[take], minlength=n * index.n).reshape(n, index.n)
+
+    out, most, total = [], max(1, CELLS // index.n), int(halves.sum())
+    for a in range(0, total - 1, most):
+        n = min(most, total - 1 - a)
+        chosen = np.arange(*np.searchsorted(where, [a, a + n + 1]))
+        each = dense(chosen, a, n + 1)
+        score = each[:-1] + each[1:]
+        chosen = chosen[twice[chosen] & (where[chosen] < a + n)]
+        if len(chosen):
+            score -= dense(chosen, a, n)
+        out.append(a + np.flatnonzero(score.max(axis=1) >= threshold * (1 - SPARE) - 1e-9))
+    half = np.concatenate(out) if out else np.zeros(0, np.int64)
+    of = np.searchsorted(np.cumsum(halves), half, side="right")
+    real = half - begin[of] < counts[of]
+    return (half - begin[of] + first[of])[real]
 
 
 def search(index: Index, texts: list[str], window: int = WINDOW, threshold: float = THRESHOLD, overlap: float = OVERLAP) -> Iterator[tuple[int, int, float, float, float]]:
     """(text number, item id, score, question and answer overlap) of verified items, once for each text and item."""
+    if index.lines:
+        for number, text in enumerate(texts):
+            lines = {tuple(terms_of(x)) for x in text.split("\n")}
+            yield from sorted((number, item, 1.0, 1.0, 1.0) for x in lines for item in index.lines.get(x, ()))
     if not index.n:
         return
     frequent = index.frequent(threshold * SPARE)
@@ -211,7 +236,8 @@ def search(index: Index, texts: list[str], window: int = WINDOW, threshold: floa
                 continue
             n = len(index.words[item])
             question, answer = index.overlap(item, words[number][max(0, a - n) : a + window + n])
-            if question >= overlap and answer >= overlap:
+            least = overlap if n >= MIN_WORDS else 1.0
+            if question >= least and answer >= least:
                 found[number, item] = (score, question, answer)
     for (number, item), scores in sorted(found.items()):
         yield number, index.ids[item], *scores

@@ -398,6 +398,40 @@ def test_decontamination(spark):
     assert decontaminate.contaminated(docs(spark, clean).limit(0), bench).count() == 0
 
 
+def test_short_items_are_found_whole():
+    index = decontaminate.Index([(1, "Which word is it, then?"), (2, "Name the river"), (3, ""), (4, None)])
+    found = lambda t: [(n, i) for n, i, *_ in decontaminate.search(index, t)]
+    assert found(["so: which word is it then, they asked", "which word is it now", "text\nName the river.\nmore", "name the river again", ""]) == [(2, 2), (0, 1)]
+
+
+@pytest.mark.parametrize("cells", [1, 300, 1 << 20])
+def test_bulk_bound_finds_every_window_over_the_threshold(cells, monkeypatch):
+    monkeypatch.setattr(decontaminate, "CELLS", cells)
+    rng = random.Random(21)
+    items = [(i, words(rng, rng.randrange(5, 70), 60)) for i in range(30)]
+    index = decontaminate.Index(items)
+    texts = [words(rng, rng.choice([0, 1, 31, 32, 33, 64, 65, 200]), 90) for _ in range(40)]
+    want = set()
+    for number, text in enumerate(texts):
+        w = decontaminate.terms_of(text)
+        for a in range(0, max(1, len(w) - 32), 32):
+            terms = {index.term[x] for x in w[a : a + 64] if x in index.term}
+            score = np.zeros(index.n)
+            for t in terms:
+                score[index.items[t]] += index.impacts[t]
+            if score.max() >= 0.3:
+                want.add((number, a // 32))
+    lengths = np.array([len(decontaminate.terms_of(t)) for t in texts])
+    counts = np.where(lengths > 0, np.maximum(1, -(-(lengths - 32) // 32)), 0)
+    flat = [(index.term.get(x, -1), n, k) for n, t in enumerate(texts) for k, x in enumerate(decontaminate.terms_of(t))]
+    ids, doc, at = (np.array(x) for x in zip(*[x for x in flat if x[0] >= 0], strict=True))
+    got = decontaminate.promising(index, ids, doc, at, counts, 64, 0.3, np.zeros(len(index.term), bool)).tolist()
+    number = np.repeat(np.arange(len(texts)), counts)
+    first = np.cumsum(counts) - counts
+    got = {(int(number[w]), int(w - first[number[w]])) for w in got}
+    assert want <= got and len(want) > 20
+
+
 def test_retrieval_finds_what_the_overlap_accepts():
     rng = random.Random(16)
     common = [f"c{i}" for i in range(6)]
