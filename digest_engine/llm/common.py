@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -24,6 +27,35 @@ def shared_dir(spark: SparkSession) -> str:
     return own
 
 
+def release_memory() -> None:
+    """Give memory that arrays no longer use back to the system: Python workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+def released(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]):
+    """run over batches; its memory is given back at the end of the task."""
+
+    def and_release(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(batches)
+        release_memory()
+
+    return and_release
+
+
+def released_group(run: Callable[[pa.Table], pa.Table]):
+    """run over the table of a group; its memory is given back."""
+
+    def and_release(table: pa.Table) -> pa.Table:
+        out = run(table)
+        release_memory()
+        return out
+
+    return and_release
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Materialise df in the shared folder and forget how it was made."""
     shared_dir(df.sparkSession)

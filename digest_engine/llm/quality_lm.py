@@ -36,7 +36,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from digest_engine.llm.common import cut, stored
+from digest_engine.llm.common import cut, release_memory, released, released_group, stored
 
 HEAVY, HELD_OUT, QUANTILE, LEAST = 1000, 10, 0.995, 20
 SLICE_BYTES, SHARD_BYTES = 10 << 20, 12 << 20
@@ -169,6 +169,7 @@ def _batched(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[pa.Table]
             if held and size + n > most:
                 yield pa.Table.from_batches(held)
                 held, size = [], 0
+                release_memory()
             held.append(part)
             size += n
     if held:
@@ -200,7 +201,7 @@ def heavy_words(trusted: DataFrame, bits: int) -> list[int]:
             big = np.flatnonzero(n * HEAVY > len(s.context))
             yield pa.RecordBatch.from_arrays([pa.array(s.hash[big].view(np.int64)), pa.array(n[big].astype(np.int64))], names=["h", "n"])
 
-    found = trusted.select("text").mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "h").limit(HEAVY)
+    found = trusted.select("text").mapInArrow(released(run), "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "h").limit(HEAVY)
     return [r.h for r in found.collect()]
 
 
@@ -478,9 +479,9 @@ def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None, pairs_
     size = texts.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
     bits, shards = hash_bits(size), shards or max(8, -(-size // SHARD_BYTES))
     heavy = np.array(heavy_words(trusted, bits), dtype=np.int64).view(np.uint64)
-    sent = trusted.select("text").mapInArrow(_train_slices(shards, bits, heavy), BLOBS)
-    merged = sent.groupBy("shard").applyInArrow(_merge_pairs(shards, bits, heavy, pairs_from), BLOBS)
-    model = stored(merged.groupBy("shard").applyInArrow(_merge_words(heavy), MODEL), "language_model")
+    sent = trusted.select("text").mapInArrow(released(_train_slices(shards, bits, heavy)), BLOBS)
+    merged = sent.groupBy("shard").applyInArrow(released_group(_merge_pairs(shards, bits, heavy, pairs_from)), BLOBS)
+    model = stored(merged.groupBy("shard").applyInArrow(released_group(_merge_words(heavy)), MODEL), "language_model")
     # a few numbers a shard, and the sums of HEAVY words
     pair_counts, word_counts, sums = np.zeros(4, np.int64), np.zeros(7, np.int64), {}
     for r in model.select("d", "k", "h").toLocalIterator():
@@ -490,9 +491,9 @@ def scores(docs: DataFrame, labels: DataFrame, shards: int | None = None, pairs_
     if not pair_counts.sum():
         return None
     constants = Constants(pair_counts, tuple(map(int, word_counts)), sums)
-    weights = model.select("w", "u", "p").mapInArrow(_weights(shards, bits, constants), BLOBS)
-    asked = texts.select(F.col("doc_id").alias("row"), "text").mapInArrow(_score_slices(shards, bits, *constants.heavy_weights()), BLOBS)
-    partial = weights.unionByName(asked).groupBy("shard").applyInArrow(_score_shard, PARTIAL)
+    weights = model.select("w", "u", "p").mapInArrow(released(_weights(shards, bits, constants)), BLOBS)
+    asked = texts.select(F.col("doc_id").alias("row"), "text").mapInArrow(released(_score_slices(shards, bits, *constants.heavy_weights())), BLOBS)
+    partial = weights.unionByName(asked).groupBy("shard").applyInArrow(released_group(_score_shard), PARTIAL)
     return partial.groupBy("slice").applyInArrow(_score_documents(constants.unseen), "row long, n_words long, log_likelihood double")
 
 

@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from digest_engine.llm.common import cut, stored
+from digest_engine.llm.common import cut, released, stored
 from digest_engine.llm.components import components
 
 CHUNK = 1024
@@ -339,7 +339,7 @@ def described(docs: DataFrame) -> DataFrame:
                 e = np.array([h(s, 42) for s in sets], np.uint64).view(np.int64)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(e), pa.array(size.astype(np.int32)), lists(sketch, np.full(len(size), SKETCH)), pa.array(wide, pa.binary()), lists(keys, first)], names=["doc_id", "e", "size", "sketch", "wide", "keys"])
 
-    return stored(docs.mapInArrow(run, SETS), "shingle_sets")
+    return stored(docs.mapInArrow(released(run), SETS), "shingle_sets")
 
 
 def sets_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -359,7 +359,7 @@ def sets_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
     if ids.count() <= SMALL_IDS:
         ids = F.broadcast(ids)
     texts = docs.join(ids, docs["doc_id"].cast("long") == ids["wanted"], "left_semi").select(F.col("text").cast("string").alias("text"))
-    return stored(texts.mapInArrow(run, "e long, shingles binary"), "candidate_sets").dropDuplicates(["e"])
+    return stored(texts.mapInArrow(released(run), "e long, shingles binary"), "candidate_sets").dropDuplicates(["e"])
 
 
 def _arrays(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray, int | None]]:

@@ -26,7 +26,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from digest_engine.llm.common import shared_path
+from digest_engine.llm.common import released, shared_path
 
 BLOCK = 128
 SEGMENT = 1 << 16
@@ -376,7 +376,7 @@ def in_id_order(docs: DataFrame) -> DataFrame:
 
 def write_token_files(ordered: DataFrame, path: str, tokenizer: str, end_id: int = 2, slice_bytes: int = 5 << 20) -> None:
     """Write (doc_id, text) rows, in the order of their partitions, as token files in the folder path."""
-    ordered.mapInArrow(_segments(tokenizer, end_id, slice_bytes), SEGMENTS).write.parquet(path)
+    ordered.mapInArrow(released(_segments(tokenizer, end_id, slice_bytes)), SEGMENTS).write.parquet(path)
 
 
 def read_token_files(spark, path: str) -> DataFrame:
