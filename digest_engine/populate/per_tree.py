@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from digest_engine.populate.common import Context, Digest, States, assignments, core_join, finish, joined, reached_by_each_term, unprefixed
+from digest_engine.storage import stored
 
 
 def populate_per_tree(ctx: Context, count_duplicates: bool = False) -> Digest:
@@ -23,6 +24,8 @@ def populate_per_tree(ctx: Context, count_duplicates: bool = False) -> Digest:
                     new = f"{e.dst}_by_{name}_{i}"
                     wide = joined(ctx, wide, name, e.src_cols, ctx.rows(g, e.dst), new, e.dst_cols, "left")
                     copies.setdefault(e.dst, []).append(new)
+            # every relation's rows come from it, so it is made once
+            wide = stored(wide, "joint")
             for r, names in copies.items():
                 for name in names:
                     rows = unprefixed(wide, name).where(F.col("rid").isNotNull())

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from digest_engine.populate.common import Context, Digest, States, assignments, core_join, finish, reached_by_each_term, unprefixed
 from digest_engine.populate.frontier import Frontier
+from digest_engine.storage import stored
 
 
 def populate_progressive(ctx: Context, share_joins: bool = True) -> Digest:
@@ -18,6 +19,7 @@ def populate_progressive(ctx: Context, share_joins: bool = True) -> Digest:
     for g in sorted(ctx.schema.graphs, key=lambda g: g.tree.rank()):
         for given in assignments(g):
             wide, inside = core_join(ctx, g, given)
+            wide = stored(wide, "joint") if len(inside) > 1 else wide
             for r in inside:
                 states.mark(r, unprefixed(wide, r).distinct(), g.sid)
     frontier = Frontier(ctx.schema.graphs, share_joins)

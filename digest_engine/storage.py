@@ -28,3 +28,10 @@ def cut(df: DataFrame) -> DataFrame:
     """df, materialised in the shared folder and without its lineage."""
     shared_dir(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def stored(df: DataFrame, name: str) -> DataFrame:
+    """df written as Parquet to the shared folder and read again: smaller than a checkpoint, and its size is known."""
+    path = shared_path(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
