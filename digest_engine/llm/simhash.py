@@ -9,8 +9,9 @@ Texts with equal fingerprints are one entry, so exact copies are never paired. A
 into chunks, and pairs of chunks are compared as arrays in separate tasks; each task returns a spanning forest of the
 links it found, so no group is expanded into its pairs and no link between different fingerprints is lost.
 
-Whole documents (one_of_each_group) differ in too many bits for that: near_documents joins their sets of shingles by
-prefix, so that all pairs of similarity 0.8 meet, and verifies the similarity itself.
+Whole documents (one_of_each_group) go through the same index first, with fingerprints of their 5-word shingles; what it
+links is verified on the sets of shingles. No number of bits guarantees a similarity of 0.8, so for the documents that the
+index has not put together near_documents joins the sets by prefix as well, so that all such pairs meet.
 
 Defined cases: null or empty text has fingerprint zero and is linked like any other; fewer words than a shingle: the
 whole sequence is one shingle; repeated rows are in one class; rows with a null doc_id belong to the class of their
@@ -238,9 +239,11 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, bits: int = 2) -> DataFra
 
 #: Documents are linked if the Jaccard similarity of their sets of SHINGLE-word shingles is NEAR / (NEAR + 1) or more.
 SHINGLE, NEAR = 5, 4
+#: Fingerprints of whole documents are linked up to this many bits, before the similarity is verified.
+DOCUMENT_BITS = 3
 #: The commonest shingles of a sample of the text go last in the order of shingles; which they are affects only the cost.
 SAMPLE_BYTES, COMMON, SKETCH = 32 << 20, 200_000, 8
-SETS = "doc_id long, e long, size int, sketch array<long>, wide binary, keys array<long>"
+SETS = "doc_id long, e long, fp long, size int, sketch array<long>, wide binary, keys array<long>"
 #: Ids of documents to compare are broadcast up to this many; beyond it they are joined by a shuffle.
 SMALL_IDS = 1_000_000
 
@@ -305,7 +308,7 @@ def wide_sketches(x: np.ndarray, size: np.ndarray) -> list[bytes | None]:
 
 
 def described(docs: DataFrame) -> DataFrame:
-    """Every row's doc_id, the hash e of its set of shingles, the set's size, parity sketches and keys.
+    """Every row's doc_id, the hash e of its set of shingles, its SimHash fp, the set's size, parity sketches and keys.
 
     In one order of all shingles, two sets of similarity NEAR / (NEAR + 1) share one of their first
     size - ceil(size * NEAR / (NEAR + 1)) + 1: these are the keys. A bit of the sketch is the parity of the number of
@@ -328,6 +331,7 @@ def described(docs: DataFrame) -> DataFrame:
                 bits = np.bincount(doc * (64 * SKETCH) + (x & np.uint64(64 * SKETCH - 1)).astype(np.int64), minlength=len(size) * 64 * SKETCH)
                 sketch = np.packbits((bits & 1).astype(np.uint8)).view(np.int64)
                 wide = wide_sketches(x, size)
+                fp = majority(x, size).view(np.int64)
                 rank = np.zeros(len(x), np.int64)
                 if len(often):
                     at = np.minimum(np.searchsorted(often, x), len(often) - 1)
@@ -337,7 +341,7 @@ def described(docs: DataFrame) -> DataFrame:
                 keys = x[np.repeat(ends - size - (np.cumsum(first) - first), first) + np.arange(first.sum())]
                 lists = lambda v, n: pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum(n)]).astype(np.int32), pa.array(v.view(np.int64)))
                 e = np.array([h(s, 42) for s in sets], np.uint64).view(np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(e), pa.array(size.astype(np.int32)), lists(sketch, np.full(len(size), SKETCH)), pa.array(wide, pa.binary()), lists(keys, first)], names=["doc_id", "e", "size", "sketch", "wide", "keys"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(e), pa.array(fp), pa.array(size.astype(np.int32)), lists(sketch, np.full(len(size), SKETCH)), pa.array(wide, pa.binary()), lists(keys, first)], names=["doc_id", "e", "fp", "size", "sketch", "wide", "keys"])
 
     return stored(docs.mapInArrow(released(run), SETS), "shingle_sets")
 
@@ -419,9 +423,17 @@ def _similar(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([a, b], names=["a", "b"]).filter(pa.array(near, pa.bool_()))
 
 
+def fingerprint_links(entries: DataFrame, chunk: int = CHUNK) -> DataFrame:
+    """a, b: sets (e, fp) of equal fingerprints with one of them, and what the byte index links of different ones."""
+    groups = cut(entries.groupBy("fp").agg(F.min("e").alias("node")))
+    same = entries.select("e", "fp").join(groups, "fp").where("e <> node").select(F.col("e").alias("a"), F.col("node").alias("b"))
+    return same.unionByName(links(groups.select("node", F.array("fp").alias("sig")), Linking.guaranteed(DOCUMENT_BITS), chunk))
+
+
 def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
     """doc_id, component_id of every row: the classes of all pairs of documents whose shingle similarity is 0.8 or more.
 
+    The links of the fingerprint index that the sets confirm come first; documents they put together are not compared again.
     Each list of documents that share a key is first compared with one of them, which joins a large group of near
     copies without its pairs; then all pairs of the list that are not joined yet are compared.
     """
@@ -449,7 +461,12 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
         both = pairs.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b")
         return cut(both.select("a", "b", "x", "y").mapInArrow(_similar, "a long, b long"))
 
-    star = near(held.where("e <> center").select(F.col("e").alias("a"), F.col("center").alias("b")))
+    first = near(fingerprint_links(entries, chunk))
+    put = cut(components(first))
+    apart = held.where("e <> center").select(F.col("e").alias("a"), F.col("center").alias("b")).distinct()
+    for k in ("a", "b"):
+        apart = apart.join(put.toDF(k, f"{k}_in"), k, "left")
+    star = near(apart.where(F.coalesce("a_in", "a") != F.coalesce("b_in", "b")).select("a", "b")).unionByName(first)
     joined = cut(components(star)).withColumnRenamed("node", "e")
     of = stored(held.where("n > 2").join(joined, "e", "left").select("e", "key", F.coalesce("component", "e").alias("component")), "open_keys")
     open_lists = of.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
