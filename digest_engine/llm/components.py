@@ -24,6 +24,9 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
         edges = cut(small.unionByName(low.select("u", F.col("m").alias("v"))).distinct())
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
+            # the checkpoints of the rounds go now; else they stay until the driver happens to collect its garbage
+            del both, low, large, small
+            links.sparkSession.sparkContext._jvm.System.gc()
             break
         before = now
     else:

@@ -207,18 +207,22 @@ def links(entries: DataFrame, rule: Linking, chunk: int = CHUNK) -> DataFrame:
 
 
 def meet(posted: DataFrame, entries: DataFrame, compare, chunk: int = CHUNK) -> DataFrame:
-    """a, b: what compare finds among the entries (node, sig) that are posted (node, key) under the same key."""
+    """a, b: what compare finds among the entries (node, sig) that are posted (node, key) under the same key. If posted
+    has the column at, it goes before sig; if entries have the column wide, compare gets it as a list after split."""
     sizes = posted.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
     # most keys have one entry; only the others fetch their signatures
     held = posted.join(sizes, "key").join(entries, "node")
-    member = F.struct("node", "sig")
-    small = held.where(F.col("n") <= chunk).groupBy("key").agg(F.collect_list(member).alias("m")).select("m.node", "m.sig", F.lit(None).cast("int").alias("split"))
+    if "at" in posted.columns:
+        held = held.withColumn("sig", F.concat(F.array(F.col("at").cast("long")), "sig"))
+    more = [c for c in ("wide",) if c in entries.columns]
+    member = F.struct("node", "sig", *more)
+    small = held.where(F.col("n") <= chunk).groupBy("key").agg(F.collect_list(member).alias("m")).select("m.node", "m.sig", F.lit(None).cast("int").alias("split"), *[f"m.{c}" for c in more])
     # long lists: chunks by hash, then each pair of chunks is a row
     parts = F.ceil(F.col("n") / chunk).cast("int")
     chunks = held.where(F.col("n") > chunk).withColumn("parts", parts).groupBy("key", "parts", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int").alias("c")).agg(F.collect_list(member).alias("m"))
     pairs = chunks.select("key", "c", "m", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("d")).groupBy("key", F.least("c", "d").alias("x"), F.greatest("c", "d").alias("y")).agg(F.sort_array(F.collect_list(F.struct("c", "m"))).alias("s"))
     both = F.flatten("s.m")
-    large = pairs.select(both["node"].alias("node"), both["sig"].alias("sig"), F.when(F.col("x") < F.col("y"), F.size(F.col("s")[0]["m"])).alias("split"))
+    large = pairs.select(both["node"].alias("node"), both["sig"].alias("sig"), F.when(F.col("x") < F.col("y"), F.size(F.col("s")[0]["m"])).alias("split"), *[both[c].alias(c) for c in more])
     return small.unionByName(large).mapInArrow(compare, "a long, b long")
 
 
@@ -243,6 +247,8 @@ SHINGLE, NEAR = 5, 4
 DOCUMENT_BITS = 3
 #: The commonest shingles of a sample of the text go last in the order of shingles; which they are affects only the cost.
 SAMPLE_BYTES, COMMON, SKETCH = 32 << 20, 200_000, 8
+#: Two unrelated sets of this many shingles differ in half the bits of their short sketches, about as many as near ones may.
+CROWDED = 64 * SKETCH * (2 * NEAR + 1) // 5
 SETS = "doc_id long, e long, fp long, size int, sketch array<long>, wide binary, keys array<long>"
 #: Ids of documents to compare are broadcast up to this many; beyond it they are joined by a shuffle.
 SMALL_IDS = 1_000_000
@@ -368,26 +374,51 @@ def sets_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
 
 def _arrays(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray, int | None]]:
     """Rows (nodes, sigs, split) as arrays, one at a time."""
-    for nodes, sigs, split in zip(*batch.columns, strict=True):
+    for nodes, sigs, split in zip(*batch.columns[:3], strict=True):
         node = nodes.values.to_numpy(zero_copy_only=False)
         yield node, sigs.values.flatten().to_numpy(zero_copy_only=False).reshape(len(node), -1), split.as_py()
 
 
+def _folded_near(s: np.ndarray, t: np.ndarray, sizes: int) -> bool:
+    """Whether two wide sketches, the larger folded to the smaller, differ in no more bits than near sets of these sizes may."""
+    least = min(len(s), len(t))
+    differ = np.bitwise_count(np.bitwise_xor.reduce(s.reshape(-1, least), axis=0) ^ np.bitwise_xor.reduce(t.reshape(-1, least), axis=0)).sum(dtype=np.int64)
+    return int(differ) * (2 * NEAR + 1) <= sizes
+
+
 def _may_be_near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (nodes, sigs, split) as in _compare, with sigs (component, size, sketch): all pairs of two components whose
-    sizes and sketches do not rule the similarity out."""
+    """Rows (nodes, sigs, split, wides) as in _compare, with sigs (at, component, size, sketch): all pairs of two
+    components whose places of the key, sizes and sketches do not rule the similarity out.
+
+    at is the place of the key in the order of a set's shingles. If the key is the first that two sets share, they share
+    no more than what follows it in either; a near pair meets under that key as well, so the test loses none."""
     for batch in batches:
         found_a, found_b, held = [], [], 0
-        for node, sig, split in _arrays(batch):
+        for (node, sig, split), wides in zip(_arrays(batch), batch.column(3), strict=True):
             left, right = (slice(0, split), slice(split, None)) if split else (slice(None), slice(None))
-            x, y = sig[left, 1][:, None], sig[right, 1][None, :]
-            near = (sig[left, 0][:, None] != sig[right, 0][None, :]) & (np.maximum(x, y) * NEAR <= np.minimum(x, y) * (NEAR + 1))
-            differ = sum(np.bitwise_count(sig[left, i][:, None] ^ sig[right, i][None, :]).astype(np.int16) for i in range(2, 2 + SKETCH))
-            near &= differ * (2 * NEAR + 1) <= x + y
-            a, b = np.nonzero(near if split else np.triu(near, 1))
-            found_a.append(node[a])
-            found_b.append(node[b + (split or 0)])
-            held += len(a)
+            x, y = sig[left, 2][:, None], sig[right, 2][None, :]
+            rest = np.minimum(x - sig[left, 0][:, None], y - sig[right, 0][None, :])
+            near = (sig[left, 1][:, None] != sig[right, 1][None, :]) & (rest * (2 * NEAR + 1) >= NEAR * (x + y))
+            if not split:
+                near = np.triu(near, 1)
+            a, b = np.nonzero(near)
+            b = b + (split or 0)
+            differ = np.zeros(len(a), np.int64)
+            for i in range(3, 3 + SKETCH):
+                # of a negative number numpy counts the bits of the absolute value
+                differ += np.bitwise_count((sig[a, i] ^ sig[b, i]).view(np.uint64))
+            sizes = sig[a, 2] + sig[b, 2]
+            near = differ * (2 * NEAR + 1) <= sizes
+            a, b, sizes = a[near], b[near], sizes[near]
+            if len(a):
+                wide = {}
+                for k in np.unique(np.concatenate([a, b])).tolist():
+                    if (w := wides.values[k]).is_valid:
+                        wide[k] = np.frombuffer(w.as_buffer(), np.uint64)
+                near = np.array([i not in wide or j not in wide or _folded_near(wide[i], wide[j], n) for i, j, n in zip(a.tolist(), b.tolist(), sizes.tolist(), strict=True)], bool)
+                found_a.append(node[a[near]])
+                found_b.append(node[b[near]])
+                held += int(near.sum())
             if held >= 1 << 18:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], names=["a", "b"])
                 found_a, found_b, held = [], [], 0
@@ -402,10 +433,7 @@ def _sketches_near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
         near = []
         for n, s, t in zip(sizes.to_pylist(), x, y, strict=True):
             if s.is_valid and t.is_valid:
-                s, t = np.frombuffer(s.as_buffer(), np.uint64), np.frombuffer(t.as_buffer(), np.uint64)
-                least = min(len(s), len(t))
-                differ = np.bitwise_count(np.bitwise_xor.reduce(s.reshape(-1, least), axis=0) ^ np.bitwise_xor.reduce(t.reshape(-1, least), axis=0)).sum(dtype=np.int64)
-                near.append(int(differ) * (2 * NEAR + 1) <= n)
+                near.append(_folded_near(np.frombuffer(s.as_buffer(), np.uint64), np.frombuffer(t.as_buffer(), np.uint64), n))
             else:
                 near.append(True)
         yield pa.RecordBatch.from_arrays([a, b], names=["a", "b"]).filter(pa.array(near, pa.bool_()))
@@ -439,12 +467,15 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
     """
     rows = described(docs)
     entries = rows.where("doc_id IS NOT NULL").dropDuplicates(["e"])
-    wide = entries.where("wide IS NOT NULL").select("e", "wide")
+    with_wide = entries.where("wide IS NOT NULL")
+    wide = with_wide.select("e", "wide")
     small, owner = entries.select("e", "size", "sketch"), entries.groupBy("e").agg(F.min("doc_id").alias("doc_id"))
-    posted = entries.select("e", F.explode("keys").alias("key"))
+    # of two near sets the smaller has their first shared key in its first ninth: a list without such a member has no pair
+    early = (F.col("at") * (2 * NEAR + 1) <= F.col("size")).alias("early")
+    posted = entries.select("e", "size", F.posexplode("keys").alias("at", "key")).select("e", "key", "at", early)
     # e is a hash, so the least one of a list is any member, and the same in lists that share members
-    lists = posted.groupBy("key").agg(F.count("*").alias("n"), F.min("e").alias("center")).where("n > 1")
-    held = stored(posted.join(lists, "key"), "shared_keys")
+    lists = posted.groupBy("key").agg(F.count("*").alias("n"), F.min("e").alias("center"), F.max("early").alias("some")).where("n > 1 AND some").drop("some")
+    held = stored(posted.drop("early").join(lists, "key"), "shared_keys")
     differ = sum((F.bit_count(F.col("a_sketch")[i].bitwiseXOR(F.col("b_sketch")[i])) for i in range(SKETCH)), F.lit(0))
     alike = (F.greatest("a_size", "b_size") * NEAR <= F.least("a_size", "b_size") * (NEAR + 1)) & (differ * (2 * NEAR + 1) <= F.col("a_size") + F.col("b_size"))
 
@@ -468,11 +499,13 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
         apart = apart.join(put.toDF(k, f"{k}_in"), k, "left")
     star = near(apart.where(F.coalesce("a_in", "a") != F.coalesce("b_in", "b")).select("a", "b")).unionByName(first)
     joined = cut(components(star)).withColumnRenamed("node", "e")
-    of = stored(held.where("n > 2").join(joined, "e", "left").select("e", "key", F.coalesce("component", "e").alias("component")), "open_keys")
+    of = stored(held.where("n > 2").join(joined, "e", "left").select("e", "key", "at", F.coalesce("component", "e").alias("component")), "open_keys")
     open_lists = of.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
     left = stored(of.join(open_lists, "key"), "open_lists")
-    sigs = left.select("e", "component").distinct().join(small, "e").select(F.col("e").alias("node"), F.concat(F.array("component", F.col("size").cast("long")), "sketch").alias("sig"))
-    rest = near(meet(left.select(F.col("e").alias("node"), "key"), sigs, _may_be_near, chunk))
+    # the short sketches of sets beyond CROWDED tell nothing apart any more: only there the wide ones go along
+    sigs = left.select("e", "component").distinct().join(small, "e").join(with_wide.where(F.col("size") > CROWDED).select("e", "wide"), "e", "left")
+    sigs = sigs.select(F.col("e").alias("node"), F.concat(F.array("component", F.col("size").cast("long")), "sketch").alias("sig"), "wide")
+    rest = near(meet(left.select(F.col("e").alias("node"), "key", "at"), sigs, _may_be_near, chunk))
     joined = components(star.unionByName(rest)).withColumnRenamed("node", "e")
     named = cut(rows.select("doc_id", "e").join(joined, "e", "left").select("doc_id", F.coalesce("component", "e").alias("component")))
     smallest = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
