@@ -66,37 +66,52 @@ def pack(ids: np.ndarray, block: int = BLOCK) -> tuple[np.ndarray, np.ndarray]:
         if not len(fits):
             break
         choice[fits] = s
+    # from each id, the id that the next word would start at; a block ends its last word
+    step = np.append(_COUNT, 1)[np.minimum(choice, len(LAYOUTS))]
+    after = np.minimum(np.arange(n) + step, np.repeat(ends, block)[:n])
+    starts = np.zeros(n, dtype=bool)
     at = np.arange(blocks) * block
-    words: list[np.ndarray] = []
-    owners: list[np.ndarray] = []
-    live = np.arange(blocks)
-    while len(live):
-        here = at[live]
-        sel = choice[here]
-        escaped = sel == ESCAPE
-        count = np.where(escaped, 1, _COUNT[np.minimum(sel, len(LAYOUTS) - 1)])
-        count = np.minimum(count, ends[live] - here)
-        word = sel.astype(np.uint64) << np.uint64(60)
-        for k in range(int(count[~escaped].max(initial=0))):
-            on = ~escaped & (count > k)
-            word[on] |= ids[here[on] + k] << (np.uint64(k) * _BITS[sel[on]])
-        words.append(word)
-        owners.append(live)
-        if escaped.any():
-            words.append(ids[here[escaped]])
-            owners.append(live[escaped])
-        at[live] = here + count
-        live = live[at[live] < ends[live]]
-    owner = np.concatenate(owners)
-    order = np.argsort(owner, kind="stable")
-    sizes = np.bincount(owner, minlength=blocks)
-    return np.concatenate(words)[order], (np.cumsum(sizes) - sizes).astype(np.uint32)
+    while len(at):
+        starts[at] = True
+        at = after[at]
+        at = at[(at < n) & (at % block != 0)]
+    first = np.flatnonzero(starts)
+    sel, count = choice[first], after[first] - first
+    escaped = sel == ESCAPE
+    # where each word goes: an escape takes two
+    place = np.arange(len(first)) + np.cumsum(escaped) - escaped
+    words = np.zeros(len(first) + int(escaped.sum()), dtype=np.uint64)
+    words[place] = sel.astype(np.uint64) << np.uint64(60)
+    words[place[escaped] + 1] = ids[first[escaped]]
+    live = np.flatnonzero(~escaped)
+    for k in range(LAYOUTS[0][0]):
+        live = live[count[live] > k]
+        if not len(live):
+            break
+        words[place[live]] |= ids[first[live] + k] << (np.uint64(k) * _BITS[sel[live]])
+    return words, place[np.searchsorted(first, np.arange(blocks) * block)].astype(np.uint32)
 
 
 def unpack(words: np.ndarray, offsets: np.ndarray, n: int, block: int = BLOCK) -> np.ndarray:
-    """The n ids of a segment; every block is read at once, a word each time."""
+    """The n ids of a segment: all words at once, or with escapes every block at once, a word each time."""
     out = np.zeros(n, dtype=np.uint64)
     blocks = len(offsets)
+    every = (words >> np.uint64(60)).astype(np.int64)
+    if blocks and every.max() < len(LAYOUTS):
+        count, last = _COUNT[every], np.append(offsets[1:].astype(np.int64), len(words)) - 1
+        upto = np.cumsum(count)
+        begun = offsets.astype(np.int64)
+        at = upto - count - np.repeat((upto - count)[begun] - np.arange(blocks) * block, last - begun + 1)
+        # only a block's last word may hold fewer ids than its layout
+        count[last] = np.minimum((np.arange(blocks) + 1) * block, n) - at[last]
+        live, bits = np.arange(len(words)), _BITS[every]
+        mask = (np.uint64(1) << bits) - np.uint64(1)
+        for k in range(LAYOUTS[0][0]):
+            live = live[count[live] > k]
+            if not len(live):
+                break
+            out[at[live] + k] = (words[live] >> (np.uint64(k) * bits[live])) & mask[live]
+        return out
     word_at = offsets.astype(np.int64)
     at = np.arange(blocks) * block
     ends = np.minimum(at + block, n)
