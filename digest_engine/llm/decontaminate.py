@@ -27,14 +27,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from digest_engine.llm.common import released, text_slices
+
 #: THRESHOLD retrieves what OVERLAP accepts: half of an item may hold less than half of its score, its words being common.
 WINDOW, PIECE, BLOCK, GRAM, MIN_WORDS = 64, 48, 8, 5, 8
 THRESHOLD, OVERLAP = 0.3, 0.5
 INDEX_BYTES = 16 << 20
 #: The part of the threshold that frequent terms may give without being added up; it affects only the cost.
 SPARE = 0.02
-#: Scores of windows and pieces that are added up at once.
-CELLS = 4 << 20
+#: Scores of windows and pieces that are added up at once, and as many postings that add to them; one window's are never parted.
+CELLS = 1 << 20
+#: Bytes of text that are searched at once; a longer text alone.
+SLICE_BYTES = 512 << 10
 K1, B = 1.2, 0.75
 #: ASCII letters in lower case; ASCII punctuation and control characters as spaces; other bytes unchanged.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 or 48 <= c <= 57 else 32 for c in range(256))
@@ -188,9 +192,11 @@ def promising(index: Index, ids: np.ndarray, doc: np.ndarray, at: np.ndarray, co
         cells = np.repeat(where[chosen] - a, size) * index.n + index.flat_items[take]
         return np.bincount(cells, weights=index.flat_impacts[take], minlength=n * index.n).reshape(n, index.n)
 
-    out, most, total = [], max(1, CELLS // index.n), int(halves.sum())
-    for a in range(0, total - 1, most):
-        n = min(most, total - 1 - a)
+    out, a, total = [], 0, int(halves.sum())
+    before = np.concatenate(([0], np.cumsum(index.size[term])))[np.searchsorted(where, np.arange(total + 1))]  # postings of the halves before each
+    while a < total - 1:
+        full = int(np.searchsorted(before, before[a] + CELLS, side="right")) - 2 - a
+        n = max(1, min(CELLS // index.n, full, total - 1 - a))
         chosen = np.arange(*np.searchsorted(where, [a, a + n + 1]))
         each = dense(chosen, a, n + 1)
         score = each[:-1] + each[1:]
@@ -198,6 +204,7 @@ def promising(index: Index, ids: np.ndarray, doc: np.ndarray, at: np.ndarray, co
         if len(chosen):
             score -= dense(chosen, a, n)
         out.append(a + np.flatnonzero(score.max(axis=1) >= threshold * (1 - SPARE) - 1e-9))
+        a += n
     half = np.concatenate(out) if out else np.zeros(0, np.int64)
     of = np.searchsorted(np.cumsum(halves), half, side="right")
     real = half - begin[of] < counts[of]
@@ -258,15 +265,15 @@ def contaminated(docs: DataFrame, items: DataFrame, window: int = WINDOW, thresh
 
         def run(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                for a in range(0, batch.num_rows, 256):
-                    part = batch.slice(a, 256)
+                for a, b in text_slices(batch.column(1), SLICE_BYTES):
+                    part = batch.slice(a, b - a)
                     ids = part.column(0).to_pylist()
                     rows = list(search(index.value, [t or "" for t in part.column(1).to_pylist()], window, threshold, overlap))
                     if rows:
                         number, item, *scores = zip(*rows, strict=True)
                         yield pa.RecordBatch.from_arrays([pa.array([ids[k] for k in number], pa.int64()), pa.array(item, pa.int64()), *(pa.array(x, pa.float64()) for x in scores)], names=["doc_id", "item_id", "score", "question_overlap", "answer_overlap"])
 
-        found = texts.mapInArrow(run, MATCHES)
+        found = texts.mapInArrow(released(run), MATCHES)
         out = found if out is None else out.unionByName(found)
     return out.groupBy("doc_id", "item_id").agg(F.max(F.struct("score", "question_overlap", "answer_overlap")).alias("m")).select("doc_id", "item_id", "m.*")
 

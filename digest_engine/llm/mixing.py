@@ -24,6 +24,7 @@ import math
 from collections.abc import Iterator
 from fractions import Fraction
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -105,7 +106,15 @@ def stored_plan(spark: SparkSession, names: list, blocks: list[int], weights: li
     """p_name, piece, slots: the slots of the blocks piece * period and on of each source."""
     schema = "p_name string, piece long, slots array<long>"
     path = shared_path(spark, "mixing_plan")
-    spark.createDataFrame([], schema).write.parquet(path)
+
+    def write(rows: list[tuple], mode: str = "append") -> None:
+        # as an Arrow table: a list of rows goes through Python workers of its own, which stay in the executors
+        columns = list(zip(*rows, strict=True)) or [(), (), ()]
+        kinds = (pa.string(), pa.int64(), pa.list_(pa.int64()))
+        arrow = pa.table([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["p_name", "piece", "slots"])
+        spark.createDataFrame(arrow, schema).write.mode(mode).parquet(path)
+
+    write([], "errorifexists")
     held: list[list[int]] = [[] for _ in blocks]
     piece, rows, n = [0] * len(blocks), [], 0
 
@@ -120,13 +129,13 @@ def stored_plan(spark: SparkSession, names: list, blocks: list[int], weights: li
             put(s)
             n += period
             if n >= PLAN_BLOCKS:
-                spark.createDataFrame(rows, schema).write.mode("append").parquet(path)
+                write(rows)
                 rows, n = [], 0
     for s, x in enumerate(held):
         if x:
             put(s)
     if rows:
-        spark.createDataFrame(rows, schema).write.mode("append").parquet(path)
+        write(rows)
     return spark.read.schema(schema).parquet(path)
 
 
@@ -150,7 +159,8 @@ def schedule(docs: DataFrame, weights: dict | None = None, power: float = 0.5, b
     w = target_weights(counts, weights, power)
     spark = docs.sparkSession
     plan = stored_plan(spark, names, [-(-counts[s] // block_rows) for s in names], [w[s] for s in names], period)
-    small = spark.createDataFrame([(s, -(-counts[s] // BUCKET_ROWS)) for s in names], "p_name string, buckets long")
+    buckets = pa.table({"p_name": pa.array(names, pa.string()), "buckets": pa.array([-(-counts[s] // BUCKET_ROWS) for s in names], pa.int64())})
+    small = spark.createDataFrame(buckets, "p_name string, buckets long")
     h = F.xxhash64("doc_id", "text")
     keyed = docs.join(F.broadcast(small), docs["source"].eqNullSafe(F.col("p_name"))).drop("p_name").withColumn("mix_h", h).withColumn("mix_bucket", F.pmod("mix_h", "buckets")).drop("buckets")
     sizes = keyed.groupBy("source", "mix_bucket").agg(F.count("*").alias("n"))

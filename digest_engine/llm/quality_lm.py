@@ -46,6 +46,8 @@ HEAVY, HELD_OUT, QUANTILE, LEAST = 1000, 10, 0.995, 20
 SLICE_BYTES, SHARD_BYTES = 10 << 20, 12 << 20
 #: Rounds of scoring beyond LEAST_SHARDS shards, else one.
 ROUNDS, LEAST_SHARDS = 2, 8
+#: A slice is dealt to this many groups of shards one after the other, and hashed by PART pairs, so that work arrays stay small.
+GROUPS, PART = 4, 1 << 18
 #: Bits by which hashes are wider than the count of tokens; a wrong match has a chance of about one in 2 ** SPARE_BITS.
 SPARE_BITS = 9
 #: Labels up to this many rows are broadcast; beyond it they are joined by a shuffle.
@@ -197,6 +199,14 @@ def _dealt(shard: np.ndarray, shards: int, kind: str, name: int, *arrays: np.nda
     return [(s, kind, name, pack(*(x[order[a:b]] for x in arrays))) for s, a, b in zip(range(shards), edges[:-1], edges[1:], strict=True) if a < b]
 
 
+def _groups(shards: np.ndarray) -> list[np.ndarray]:
+    return [x for x in np.array_split(shards, GROUPS) if len(x)]
+
+
+def _parts(n: int) -> Iterator[slice]:
+    return (slice(a, a + PART) for a in range(0, n, PART))
+
+
 def heavy_words(trusted: DataFrame, bits: int) -> list[int]:
     """Hashes of the words that fill much of some slice, HEAVY at most; which they are affects only how work is dealt."""
 
@@ -218,12 +228,18 @@ def _train_slices(shards: int, bits: int, heavy: np.ndarray):
         name = TaskContext.get().partitionId() << 24
         for table in _batched(batches, SLICE_BYTES):
             s = Slice(_text(table), bits)
-            pairs, n = np.unique(s.pairs(), return_counts=True)
-            u, v = s.hash[pairs // len(s.hash)], s.hash[pairs % len(s.hash)]
-            order = np.argsort(u, kind="stable")
-            u, v, n = u[order], v[order], n[order].astype(np.uint32)
-            by = np.where(np.isin(u, heavy), (u + v * _M1) >> np.uint64(64 - bits), u)
-            yield _rows(_dealt(shard_of(by, shards, bits), shards, "n", name, u, v, n))
+            words, pairs = s.hash, s.pairs()
+            del s, table
+            pairs, n = np.unique(pairs, return_counts=True)
+            to = np.empty(len(pairs), np.int32)
+            for part in _parts(len(pairs)):
+                u, v = words[pairs[part] // len(words)], words[pairs[part] % len(words)]
+                to[part] = shard_of(np.where(np.isin(u, heavy), (u + v * _M1) >> np.uint64(64 - bits), u), shards, bits)
+            rows = []
+            for group in _groups(np.arange(shards)):
+                of = np.flatnonzero((to >= group[0]) & (to <= group[-1]))
+                rows += _dealt(to[of], shards, "n", name, words[pairs[of] // len(words)], words[pairs[of] % len(words)], n[of].astype(np.uint32))
+            yield _rows(rows)
             name += 1
 
     return run
@@ -358,6 +374,17 @@ def _both(a: bytes, b: bytes) -> bytes:
     return np.int64(len(a)).tobytes() + a + b
 
 
+def _asked(s: Slice, bits: int, word_mine: np.ndarray, common: np.ndarray, pair_mine: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Codes with their hashes and documents, one kind after the other: of a slice's words, pairs and marks those that are mine."""
+    word = np.flatnonzero((s.target < len(s.hash) - 2) & (word_mine & ~common)[s.target])
+    yield s.target[word], s.hash, s.doc[word]
+    pair = np.flatnonzero(pair_mine)
+    once, codes = np.unique(s.context[pair].astype(np.int64) * len(s.hash) + s.target[pair], return_inverse=True)
+    yield codes, pair_hash(s.hash[once // len(s.hash)], s.hash[once % len(s.hash)], bits), s.doc[pair]
+    marks = np.flatnonzero(word_mine[-2:])
+    yield np.repeat(np.arange(len(marks)), s.n_docs), s.hash[-2:][marks], np.tile(np.arange(s.n_docs), len(marks))
+
+
 def _score_slices(shards: int, bits: int, heavy: np.ndarray, weight: np.ndarray, turn: int = 0, rounds: int = 1):
     """Each slice's words and pairs, dealt by hash: distinct hashes, how many documents have each, those, and how often.
     Of the shards only every rounds-th from turn on."""
@@ -382,32 +409,32 @@ def _score_slices(shards: int, bits: int, heavy: np.ndarray, weight: np.ndarray,
                 own = np.where(common, weight[at], 0.0) if len(heavy) else np.zeros(len(s.hash))
                 begun = np.bincount(s.doc, weights=own[s.target], minlength=s.n_docs)
                 rows = [(name % shards, "i", key, ids.tobytes() + s.tokens.astype(np.int64).tobytes() + begun.tobytes())] if name % shards % rounds == turn else []
-                mine = shard_of(s.hash, shards, bits) % rounds == turn
-                word = (s.target < len(s.hash) - 2) & ~common[s.target] & mine[s.target]
-                pair = shard_of(pair_hash(s.hash[s.context], s.hash[s.target], bits), shards, bits) % rounds == turn
-                once = np.unique(s.pairs()[pair], return_inverse=True)
-                marks = np.flatnonzero(mine[-2:])
-                edge = s.hash[-2:][marks]
-                for codes, hashes, doc in ((s.target[word], s.hash, s.doc[word]), (once[1], pair_hash(s.hash[once[0] // len(s.hash)], s.hash[once[0] % len(s.hash)], bits), s.doc[pair]), (np.repeat(np.arange(len(marks)), s.n_docs), edge, np.tile(np.arange(s.n_docs), len(marks)))):
-                    keys, times = np.unique(codes.astype(np.int64) * s.n_docs + doc, return_counts=True)
-                    code, doc = keys // s.n_docs, (keys % s.n_docs).astype(np.uint16)
-                    used, first, many = np.unique(code, return_index=True, return_counts=True)
-                    h = hashes[used]
-                    to = shard_of(h, shards, bits)
-                    order = np.lexsort((h, to))
-                    lengths = many[order]
-                    take = np.repeat(first[order] - (np.cumsum(lengths) - lengths), lengths) + np.arange(lengths.sum())
-                    edges = np.searchsorted(to[order], np.arange(shards + 1))
-                    upto = np.concatenate(([0], np.cumsum(lengths)))
-                    for sh in range(turn, shards, rounds):
-                        x, y = edges[sh], edges[sh + 1]
-                        if x < y:
-                            at = take[upto[x] : upto[y]]
-                            rows.append((sh, "s", key, _both(pack(h[order[x:y]], lengths[x:y].astype(np.uint32)), pack(np.zeros(len(at), np.uint8), doc[at], np.minimum(times[at], 255).astype(np.uint8)))))
-                            over = np.flatnonzero(times[at] > 255)
-                            if len(over):
-                                owner = np.repeat(np.arange(y - x), lengths[x:y])[over]
-                                rows.append((sh, "o", key, pack(h[order[x:y]][owner], doc[at][over].astype(np.int64), (times[at][over] - 255).astype(np.int64))))
+                word_to, pair_to = shard_of(s.hash, shards, bits), np.empty(len(s.target), np.int32)
+                for of in _parts(len(pair_to)):
+                    pair_to[of] = shard_of(pair_hash(s.hash[s.context[of]], s.hash[s.target[of]], bits), shards, bits)
+                for group in _groups(np.arange(turn, shards, rounds)):
+                    mine = np.zeros(shards, bool)
+                    mine[group] = True
+                    for codes, hashes, doc in _asked(s, bits, mine[word_to], common, mine[pair_to]):
+                        keys, times = np.unique(codes.astype(np.int64) * s.n_docs + doc, return_counts=True)
+                        code, doc = keys // s.n_docs, (keys % s.n_docs).astype(np.uint16)
+                        used, first, many = np.unique(code, return_index=True, return_counts=True)
+                        h = hashes[used]
+                        to = shard_of(h, shards, bits)
+                        order = np.lexsort((h, to))
+                        lengths = many[order]
+                        take = np.repeat(first[order] - (np.cumsum(lengths) - lengths), lengths) + np.arange(lengths.sum())
+                        edges = np.searchsorted(to[order], np.arange(shards + 1))
+                        upto = np.concatenate(([0], np.cumsum(lengths)))
+                        for sh in group.tolist():
+                            x, y = edges[sh], edges[sh + 1]
+                            if x < y:
+                                at = take[upto[x] : upto[y]]
+                                rows.append((sh, "s", key, _both(pack(h[order[x:y]], lengths[x:y].astype(np.uint32)), pack(np.zeros(len(at), np.uint8), doc[at], np.minimum(times[at], 255).astype(np.uint8)))))
+                                over = np.flatnonzero(times[at] > 255)
+                                if len(over):
+                                    owner = np.repeat(np.arange(y - x), lengths[x:y])[over]
+                                    rows.append((sh, "o", key, pack(h[order[x:y]][owner], doc[at][over].astype(np.int64), (times[at][over] - 255).astype(np.int64))))
                 if rows:
                     yield _rows(rows)
                 name += 1

@@ -26,11 +26,10 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from digest_engine.llm.common import cut, released, stored
+from digest_engine.llm.common import cut, released, stored, text_slices
 from digest_engine.llm.components import components
 
 CHUNK = 1024
@@ -77,13 +76,6 @@ def majority(hashes: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return out
 
 
-def _slices(column: pa.Array, most: int) -> Iterator[tuple[int, int]]:
-    size = np.asarray(pc.fill_null(pc.binary_length(column), 0)).astype(np.int64)
-    group = np.cumsum(size) // most
-    cuts = [0, *(np.flatnonzero(np.diff(group)) + 1).tolist(), len(group)]
-    return ((a, b) for a, b in zip(cuts[:-1], cuts[1:], strict=True) if a < b)
-
-
 @dataclass(frozen=True)
 class Fingerprint:
     """Shingles of n words; seed of XXH64; distinct: each word once; lanes: how many times 64 bits."""
@@ -111,7 +103,7 @@ def fingerprints(docs: DataFrame, kinds: tuple[Fingerprint, ...], slice_bytes: i
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for a, b in _slices(batch.column(1), slice_bytes):
+            for a, b in text_slices(batch.column(1), slice_bytes):
                 texts = [words_of(t or "") for t in batch.column(1).slice(a, b - a).to_pylist()]
                 cols = []
                 for kind in kinds:
@@ -223,7 +215,7 @@ def meet(posted: DataFrame, entries: DataFrame, compare, chunk: int = CHUNK) ->
     pairs = chunks.select("key", "c", "m", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("d")).groupBy("key", F.least("c", "d").alias("x"), F.greatest("c", "d").alias("y")).agg(F.sort_array(F.collect_list(F.struct("c", "m"))).alias("s"))
     both = F.flatten("s.m")
     large = pairs.select(both["node"].alias("node"), both["sig"].alias("sig"), F.when(F.col("x") < F.col("y"), F.size(F.col("s")[0]["m"])).alias("split"), *[both[c].alias(c) for c in more])
-    return small.unionByName(large).mapInArrow(compare, "a long, b long")
+    return small.unionByName(large).mapInArrow(released(compare), "a long, b long")
 
 
 def classes(sigs: DataFrame, rule: Linking) -> DataFrame:
@@ -249,6 +241,8 @@ DOCUMENT_BITS = 3
 SAMPLE_BYTES, COMMON, SKETCH = 32 << 20, 200_000, 8
 #: Two unrelated sets of this many shingles differ in half the bits of their short sketches, about as many as near ones may.
 CROWDED = 64 * SKETCH * (2 * NEAR + 1) // 5
+#: Bytes of text whose sets are made at once.
+SET_BYTES = 1 << 20
 SETS = "doc_id long, e long, fp long, size int, sketch array<long>, wide binary, keys array<long>"
 #: Ids of documents to compare are broadcast up to this many; beyond it they are joined by a shuffle.
 SMALL_IDS = 1_000_000
@@ -289,12 +283,12 @@ def common_shingles(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for a, b in _slices(batch.column(0), 4 << 20):
+            for a, b in text_slices(batch.column(0), 4 << 20):
                 x, n = np.unique(shingle_sets(batch.column(0).slice(a, b - a).to_pylist())[0], return_counts=True)
                 x, n = x[n > 1], n[n > 1]
                 yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)), pa.array(n.astype(np.int64))], names=["h", "n"])
 
-    found = sample.select("text").mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where("n > 2").orderBy(F.desc("n"), "h").limit(COMMON).toArrow()
+    found = sample.select("text").mapInArrow(released(run), "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where("n > 2").orderBy(F.desc("n"), "h").limit(COMMON).toArrow()
     h = found.column("h").to_numpy()[::-1].astype(np.int64).view(np.uint64)
     order = np.argsort(h)
     return h[order], order + 1
@@ -329,7 +323,7 @@ def described(docs: DataFrame) -> DataFrame:
 
         often, place = common.value
         for batch in batches:
-            for a, b in _slices(batch.column(1), 4 << 20):
+            for a, b in text_slices(batch.column(1), SET_BYTES):
                 x, size = shingle_sets(batch.column(1).slice(a, b - a).to_pylist())
                 ends = np.cumsum(size)
                 sets = [x[e - n : e].tobytes() for e, n in zip(ends.tolist(), size.tolist(), strict=True)]
@@ -360,7 +354,7 @@ def sets_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
         from xxhash import xxh64_intdigest as h
 
         for batch in batches:
-            for a, b in _slices(batch.column(0), 4 << 20):
+            for a, b in text_slices(batch.column(0), SET_BYTES):
                 x, size = shingle_sets(batch.column(0).slice(a, b - a).to_pylist())
                 sets = [x[e - n : e].tobytes() for e, n in zip(np.cumsum(size).tolist(), size.tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(np.array([h(s, 42) for s in sets], np.uint64).view(np.int64)), pa.array(sets, pa.binary())], names=["e", "shingles"])
@@ -486,11 +480,11 @@ def near_documents(docs: DataFrame, chunk: int = CHUNK) -> DataFrame:
         pairs = pairs.where(alike).select("a", "b", (F.col("a_size") + F.col("b_size")).cast("long").alias("sizes"))
         for k, x in (("a", "x"), ("b", "y")):
             pairs = pairs.join(wide.toDF(k, x), k, "left")
-        pairs = cut(pairs.select("a", "b", "sizes", "x", "y").mapInArrow(_sketches_near, "a long, b long"))
+        pairs = cut(pairs.select("a", "b", "sizes", "x", "y").mapInArrow(released(_sketches_near), "a long, b long"))
         nodes = pairs.select(F.explode(F.array("a", "b")).alias("e")).distinct()
         sets = sets_of(docs, owner.join(nodes, "e"))
         both = pairs.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b")
-        return cut(both.select("a", "b", "x", "y").mapInArrow(_similar, "a long, b long"))
+        return cut(both.select("a", "b", "x", "y").mapInArrow(released(_similar), "a long, b long"))
 
     first = near(fingerprint_links(entries, chunk))
     put = cut(components(first))

@@ -26,7 +26,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from digest_engine.llm.common import released, shared_path
+from digest_engine.llm.common import release_memory, released, shared_path
 
 BLOCK = 128
 SEGMENT = 1 << 16
@@ -416,9 +416,16 @@ def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(row["doc_ids"], pa.int64()), pa.array(upto + row["start"]), pa.array(lens), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
 
-def document_digests(segments: DataFrame) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 of every document, decoded from the segments."""
-    return segments.select("doc_ids", "doc_lens", "n_ids", "offsets", "words", "start").mapInArrow(_digest, DIGEST)
+def _digest_and_forget(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    _ENCODERS.clear()
+    release_memory()
+    yield from _digest(batches)
+
+
+def document_digests(segments: DataFrame, keep: bool = True) -> DataFrame:
+    """doc_id, start, n_tokens, ids_crc32 of every document, decoded from the segments. keep: whether Python workers keep
+    the words they have learned for later jobs; else that memory is free for what runs next."""
+    return segments.select("doc_ids", "doc_lens", "n_ids", "offsets", "words", "start").mapInArrow(released(_digest if keep else _digest_and_forget), DIGEST)
 
 
 def decode(segments: DataFrame) -> DataFrame:
@@ -434,7 +441,7 @@ def decode(segments: DataFrame) -> DataFrame:
     return segments.mapInArrow(run, "doc_id long, ids array<long>")
 
 
-def tokenize_to_digests(ordered: DataFrame, tokenizer: str, end_id: int = 2) -> DataFrame:
+def tokenize_to_digests(ordered: DataFrame, tokenizer: str, end_id: int = 2, slice_bytes: int = 5 << 20, keep: bool = True) -> DataFrame:
     path = shared_path(ordered.sparkSession, "token_files")
-    write_token_files(ordered, path, tokenizer, end_id)
-    return document_digests(read_token_files(ordered.sparkSession, path))
+    write_token_files(ordered, path, tokenizer, end_id, slice_bytes)
+    return document_digests(read_token_files(ordered.sparkSession, path), keep)
