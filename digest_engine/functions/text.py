@@ -18,10 +18,16 @@ def without_tags(html: Column) -> Column:
 
 
 def holds(values: list[Column], term_tokens: tuple[str, ...]) -> Column:
-    """Whether one of the values holds the tokens one after the other."""
+    """Whether one of the values holds the tokens one after the other. Values without their letters are not taken apart."""
     wanted = " " + " ".join(term_tokens) + " "
     out = F.lit(False)
     for v in values:
-        spaced = F.concat(F.lit(" "), F.array_join(tokens(v), " "), F.lit(" "))
-        out = out | (F.array_contains(tokens(v), term_tokens[0]) if len(term_tokens) == 1 else F.contains(spaced, F.lit(wanted)))
+        lower = F.lower(F.coalesce(v.cast("string"), F.lit("")))
+        if len(term_tokens) == 1:
+            inside = F.array_contains(F.split(lower, SPLIT), term_tokens[0])
+        else:
+            inside = F.contains(F.concat(F.lit(" "), F.array_join(tokens(v), " "), F.lit(" ")), F.lit(wanted))
+        for t in term_tokens:
+            inside = F.contains(lower, F.lit(t)) & inside
+        out = out | ((lower == F.lit(term_tokens[0])) | inside if len(term_tokens) == 1 else inside)
     return out
