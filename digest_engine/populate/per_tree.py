@@ -22,7 +22,12 @@ def populate_per_tree(ctx: Context, count_duplicates: bool = False) -> Digest:
             for e in g.outward():
                 for i, name in enumerate(list(copies.get(e.src, ()))):
                     new = f"{e.dst}_by_{name}_{i}"
-                    wide = joined(ctx, wide, name, e.src_cols, ctx.rows(g, e.dst), new, e.dst_cols, "left")
+                    right = ctx.rows(g, e.dst)
+                    if ctx.large(e.dst):
+                        # what the join asks for is read twice
+                        wide = stored(wide, "joint")
+                        right = ctx.sifted(e.dst, right, e.dst_cols, wide, tuple(f"{name}__{c}" for c in e.src_cols))
+                    wide = joined(ctx, wide, name, e.src_cols, right, new, e.dst_cols, "left")
                     copies.setdefault(e.dst, []).append(new)
             # every relation's rows come from it, so it is made once
             wide = stored(wide, "joint")

@@ -31,6 +31,10 @@ def populate_progressive(ctx: Context, share_joins: bool = True) -> Digest:
             source = states.of[e.src].withColumn("sids", ctx.marks.within(group)).where(ctx.marks.any())
             keys = source.select(*[F.col(c).alias(f"k__{i}") for i, c in enumerate(e.src_cols)], "sids").groupBy(*[f"k__{i}" for i in range(len(e.src_cols))]).agg(ctx.marks.merged())
             rows = ctx.rows(graphs[min(group)], e.dst)
+            if ctx.large(e.dst):
+                # the keys are read twice
+                keys = stored(keys, "keys")
+                rows = ctx.sifted(e.dst, rows, e.dst_cols, keys, ("k__0",))
             condition = F.lit(True)
             for i, c in enumerate(e.dst_cols):
                 condition = condition & (rows[c] == keys[f"k__{i}"])

@@ -3,9 +3,11 @@ from pyspark.sql import functions as F
 
 from digest_engine import index as ix
 from digest_engine.catalog import Catalog
+from digest_engine.constraints import Constraints
 from digest_engine.engine import Engine, engine_for
 from digest_engine.functions.text import holds, tokens
 from digest_engine.plans.inspect import plan_text
+from digest_engine.populate import sift
 
 
 @pytest.fixture(scope="module")
@@ -56,3 +58,23 @@ def test_scans_take_apart_only_values_with_the_letters(spark):
         want = df.select(F.contains(spaced, F.lit(" " + " ".join(toks) + " "))).collect()
         assert df.select(holds([F.col("a")], toks)).collect() == want
     assert "lambda" not in plan_text(df.where(holds([F.col("a")], ("f",))))
+
+def test_sifted_tables_give_the_same_rows(spark, tiny, monkeypatch):
+    """Large tables were sent whole to every join: 3 GB for the columns shown of 36 million rows, a tenth of them wanted."""
+    e = engine_for(spark, tiny)
+    keys = lambda **how: sorted(map(tuple, e.digest("building AND f", Constraints(max_relations=4), **how).keys().select("rel", "key1", F.coalesce("key2", F.lit(-1)), "n").collect()))
+    want = keys()
+    monkeypatch.setattr(sift, "SIFT_FROM", 1)
+    for method in ("per_tree", "progressive", "reduction"):
+        assert keys(method=method, store=True) == want, method
+
+
+def test_sifting_keeps_what_a_join_finds(spark):
+    rows = spark.range(200_000).select(F.col("id").alias("a"), F.when(F.col("id") % 3 > 0, F.col("id")).alias("b"))
+    keys = spark.range(0, 400_000, 100).select(F.col("id").alias("k"))
+    for col in ("a", "b"):
+        left = sift.sifted(rows, col, keys, "k")
+        found = rows.join(keys, F.col(col) == F.col("k"), "left_semi")
+        assert left.columns == rows.columns and found.exceptAll(left).isEmpty()
+        assert found.count() <= left.count() < found.count() + 100
+    assert sift.sifted(rows, "a", keys.select(F.col("k").cast("int")), "k").count() == 200_000
